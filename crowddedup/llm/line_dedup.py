@@ -1,6 +1,6 @@
 """Line deduplication with levelled sorted runs, in DataFrame functions only.
 
-A line's key is the line without white space at its ends, ASCII letters in lower case; the index
+A line's key is the line without ASCII white space at its ends, A-Z in lower case; the index
 stores a 128-bit hash of it and the smallest document that holds it. The index is a list of sorted
 runs: each run is a Parquet table, hash-bucketed and sorted by the hash, so that a merge join reads it
 without a shuffle or a sort. A batch of documents
@@ -32,20 +32,23 @@ BLANKS = " \t\n\x0b\x0c\r"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
-def line_key(line: Column) -> Column:
-    """The line stripped of ASCII white space at both ends, A-Z in lower case."""
-    bare = F.btrim(line, F.lit(BLANKS))
+def _lines(text: Column) -> Column:
+    return F.split(F.coalesce(text, F.lit("")), "\n", -1)
+
+
+def _keys(text: Column) -> Column:
+    """The key of every line. Nested transforms: a lambda's repeated terms would be computed again."""
+    bare = F.transform(_lines(text), lambda x: F.btrim(x, F.lit(BLANKS)))
     # lower() has a fast path for ASCII and equals translate() there
-    return F.when(F.length(bare) == F.octet_length(bare), F.lower(bare)).otherwise(F.translate(bare, UPPER, LOWER))
+    return F.transform(bare, lambda x: F.when(F.length(x) == F.octet_length(x), F.lower(x)).otherwise(F.translate(x, UPPER, LOWER)))
 
 
-def _lines(text: Column) -> Column:
-    return F.split(F.coalesce(text, F.lit("")), "\n", -1)
+def _hash(key: Column, seed: str | None = None) -> Column:
+    return F.xxhash64(key) if seed is None else F.xxhash64(F.lit(seed), key)
 
 
-def _hashed(line: Column, min_chars: int) -> Column:
-    key = line_key(line)
-    return F.when(F.length(key) >= min_chars, F.struct(F.xxhash64(key).alias("h1"), F.xxhash64(F.lit("second"), key).alias("h2")))
+#: Stands for a null document, which comes before all others.
+_NULL_DOC = -(2**63)
 
 
 @dataclass
@@ -64,7 +67,7 @@ class LineIndex:
         n = self.buckets or int(self.spark.conf.get("spark.sql.shuffle.partitions"))
         name = f"line_run_{uuid.uuid4().hex}"
         spread = keys.select("h1", "h2", "owner").repartition(n, "h1", "h2")
-        spread.write.format("parquet").bucketBy(n, "h1", "h2").sortBy("h1", "h2").option("path", fresh_path(self.spark, name)).saveAsTable(name)
+        spread.write.format("parquet").option("compression", "none").bucketBy(n, "h1", "h2").sortBy("h1", "h2").option("path", fresh_path(self.spark, name)).saveAsTable(name)
         return name
 
     def owners(self) -> DataFrame | None:
@@ -106,49 +109,52 @@ class LineIndex:
 
 
 def _batches(documents: DataFrame, n_batches: int) -> list[Column]:
-    """Conditions on ``doc_id`` that split the table into ascending ranges of like size."""
+    """Conditions on ``doc`` that split the table into ascending ranges of like size."""
     cuts = documents.stat.approxQuantile("doc_id", [i / n_batches for i in range(1, n_batches)], 0.01)
     cuts = sorted({int(c) for c in cuts})
-    low = F.col("doc_id").isNull()
-    out = []
-    for i in range(len(cuts) + 1):
-        cond = F.lit(True)
-        if i:
-            cond = cond & (F.col("doc_id") > cuts[i - 1])
-        if i < len(cuts):
-            cond = cond & (F.col("doc_id") <= cuts[i])
-        out.append(cond | low if i == 0 else cond)
+    edges = [None, *cuts, None]
+    doc, out = F.col("doc"), []
+    for low, high in zip(edges, edges[1:], strict=False):
+        above = F.lit(True) if low is None else doc > low
+        out.append(above if high is None else above & (doc <= high))
     return out
 
 
 def dropped_keys(documents: DataFrame, min_chars: int = 10, n_batches: int = 4, fan_in: int = 2) -> DataFrame:
-    """(doc_id, h1, h2) of every key that its document must give up, built batch by batch."""
+    """(doc, h1) of every key that its document must give up, built batch by batch.
+
+    ``doc`` is ``doc_id``, or the smallest long for null.
+    """
     spark = documents.sparkSession
-    hashes = F.array_distinct(F.filter(F.transform(_lines(F.col("text")), lambda x: _hashed(x, min_chars)), lambda h: h.isNotNull()))
-    held = documents.select("doc_id", F.explode(hashes).alias("h")).select("doc_id", "h.h1", "h.h2")
-    held = materialise(held, "line-keys")
+    long_keys = F.array_distinct(F.filter(_keys(F.col("text")), lambda k: F.length(k) >= min_chars))
+    held = documents.select(_doc().alias("doc"), F.explode(long_keys).alias("key"))
+    # hashes do not compress, and the codec's buffers live outside the heap
+    held = materialise(held.select("doc", _hash(F.col("key")).alias("h1"), _hash(F.col("key"), "second").alias("h2")), "line-keys", "none")
     index = LineIndex(spark, fan_in)
-    # nulls first: an owner is (present, doc_id), so that a null document is the smallest
-    owner = F.struct(F.col("doc_id").isNotNull().alias("known"), F.col("doc_id").alias("id"))
     for cond in _batches(documents, n_batches):
-        own = held.where(cond).groupBy("h1", "h2").agg(F.min(owner).alias("owner"), F.max(owner).alias("last"))
-        new = index.unseen(own)
-        index.add(new)
-    owners = index.owners()
-    lost = held.withColumn("me", owner).join(owners, ["h1", "h2"]).where(F.col("owner") < F.col("me"))
-    return lost.select("doc_id", "h1", "h2")
+        own = held.where(cond).groupBy("h1", "h2").agg(F.min("doc").alias("owner"))
+        index.add(index.unseen(own))
+    lost = held.join(index.owners(), ["h1", "h2"]).where(F.col("owner") < F.col("doc"))
+    return lost.select("doc", "h1")
+
+
+def _doc() -> Column:
+    return F.coalesce(F.col("doc_id"), F.lit(_NULL_DOC).cast("bigint"))
 
 
 def dedup_lines(documents: DataFrame, min_chars: int = 10, n_batches: int = 4, fan_in: int = 2) -> DataFrame:
     """The documents' rows with ``kept_text``, ``n_lines`` and ``n_dropped`` added.
 
     Keys of at least ``min_chars`` code points held by two documents or more lose all their lines
-    except in the smallest document; other lines stay, joined by a line feed.
+    except in the smallest document; other lines stay, joined by a line feed. Owners are found by the
+    128-bit hash; within one document its first half tells the lost lines.
     """
     lost = dropped_keys(documents, min_chars, n_batches, fan_in)
-    per_doc = lost.groupBy(F.col("doc_id").alias("_lost_id")).agg(F.collect_set(F.struct("h1", "h2")).alias("_lost"))
-    joined = documents.join(per_doc, F.col("doc_id").eqNullSafe(F.col("_lost_id")), "left")
-    kept = F.filter("_lines", lambda x: ~F.coalesce(F.array_contains("_lost", _hashed(x, min_chars)), F.lit(False)))
+    per_doc = lost.groupBy("doc").agg(F.collect_set("h1").alias("_lost"))
+    joined = documents.withColumn("_doc", _doc()).join(per_doc.withColumnRenamed("doc", "_doc"), "_doc", "left")
+    keys = F.transform(_keys(F.col("text")), lambda k: F.when(F.length(k) >= min_chars, _hash(k)))
+    pairs = F.arrays_zip(F.col("_lines").alias("line"), keys.alias("hash"))
+    kept = F.transform(F.filter(pairs, lambda p: ~F.coalesce(F.array_contains("_lost", p["hash"]), F.lit(False))), lambda p: p["line"])
     # a document that loses nothing keeps its text without hashing its lines again
     parts = joined.withColumn("_lines", _lines(F.col("text")))
     parts = parts.withColumn("_kept", F.when(F.col("_lost").isNull(), F.col("_lines")).otherwise(kept))
