@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from crowddedup.llm import chat_format, line_dedup, warc
+from crowddedup.llm import chat_format, line_dedup, toxicity, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -76,9 +76,16 @@ SELECT page_id, n::BIGINT AS payload_bytes,
 FROM d
 """
 
+def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    model = toxicity.train(docs, _table(spark, sf_dir, "labels").select("doc_id", "toxic"))
+    return toxicity.digest(docs, model)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_chat_format": op1_chat_format,
     "op2_line_dedup": op2_line_dedup,
     "op3_warc": op3_warc,
+    "op4_toxicity": op4_toxicity,
 }
 ORACLE_SQL: dict[str, str] = {"op1_chat_format": _OP1_SQL, "op2_line_dedup": _OP2_SQL, "op3_warc": _OP3_SQL}
