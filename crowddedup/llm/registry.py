@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from crowddedup.llm import chat_format, line_dedup, toxicity, warc
+from crowddedup.llm import chat_format, decontaminate, line_dedup, mixing, toxicity, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -82,10 +82,37 @@ def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.digest(docs, model)
 
 
+def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    return decontaminate.digest(decontaminate.find_matches(docs, _table(spark, sf_dir, "benchmark")))
+
+
+def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text", "source")
+    return mixing.digest(mixing.mix(docs))
+
+
+_OP9_SQL = r"""
+WITH RECURSIVE d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size FROM documents),
+s AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY source),
+w AS (SELECT *, [5.0, 2.0, 1.0][1 + (row_number() OVER (ORDER BY source COLLATE "C" NULLS LAST) - 1) % 3]::DOUBLE AS weight, 2.0 * source_size AS cap FROM s),
+o AS (SELECT *, sum(weight) OVER () - coalesce(sum(weight) OVER (ORDER BY cap / weight, source ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS open_weight,
+             1.5 * sum(source_size) OVER () - coalesce(sum(cap) OVER (ORDER BY cap / weight, source ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS rest FROM w),
+l AS (SELECT arg_min(rest / open_weight, cap / weight) FILTER (rest / open_weight <= cap / weight) AS level FROM o),
+t AS (SELECT source, source_size, least(weight * level, cap)::DOUBLE AS target FROM w, l),
+r AS (SELECT d.doc_id, d.size, t.source_size, t.target, CASE WHEN t.source_size > 0 THEN t.target / t.source_size ELSE 0 END AS rate
+      FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source)
+SELECT doc_id, size, source_size, round(target, 6) AS target,
+       (floor(rate)::BIGINT + (('0x' || substr(md5('0|' || coalesce(doc_id::VARCHAR, 'null')), 1, 8))::BIGINT / 4294967296.0 < rate - floor(rate))::BIGINT) * size AS taken
+FROM r
+"""
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_chat_format": op1_chat_format,
     "op2_line_dedup": op2_line_dedup,
     "op3_warc": op3_warc,
     "op4_toxicity": op4_toxicity,
+    "op5_decontaminate": op5_decontaminate,
+    "op9_mixing": op9_mixing,
 }
-ORACLE_SQL: dict[str, str] = {"op1_chat_format": _OP1_SQL, "op2_line_dedup": _OP2_SQL, "op3_warc": _OP3_SQL}
+ORACLE_SQL: dict[str, str] = {"op1_chat_format": _OP1_SQL, "op2_line_dedup": _OP2_SQL, "op3_warc": _OP3_SQL, "op9_mixing": _OP9_SQL}
