@@ -26,6 +26,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+from numpy.lib.stride_tricks import sliding_window_view
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -63,18 +64,26 @@ def _word_table() -> np.ndarray:
     return np.array([chr(c).isalnum() for c in range(1 << 16)])
 
 
-def gram_hashes(codes: np.ndarray, q: int) -> np.ndarray:
-    n = len(codes) - q + 1
+def packed_grams(symbols: np.ndarray, q: int) -> np.ndarray:
+    """All q-grams (q <= 8) of an array of byte-sized symbols, packed into 64 bits by doubling."""
+    n = len(symbols) - q + 1
     if n <= 0:
         return np.empty(0, np.uint64)
-    wide = codes.astype(np.uint64)
-    h = wide[:n].copy()
-    for k in range(1, q):
-        h *= _BASE
-        h += wide[k : k + n]
-    h ^= h >> np.uint64(32)
-    h *= _BASE
-    return h
+    by_length = {1: symbols}
+    for k, kind in ((1, np.uint16), (2, np.uint32), (4, np.uint64)):
+        if 2 * k <= q:
+            half = by_length[k]
+            wide = half[:-k].astype(kind)
+            wide <<= kind(8 * k)
+            wide |= half[k:]
+            by_length[2 * k] = wide
+    out, at = None, 0
+    for k in (8, 4, 2, 1):
+        if q & k:
+            part = by_length[k][at : at + n]
+            out = part.astype(np.uint64) if out is None else (out << np.uint64(8 * k)) | part
+            at += k
+    return out
 
 
 @dataclass
@@ -88,27 +97,32 @@ class GramIndex:
     places: np.ndarray
     seen: np.ndarray
 
-    _BITS = 22
+    _BITS = 20
 
     @classmethod
     def build(cls, q: int, items: dict[int, np.ndarray]) -> GramIndex:
-        hashes = {i: gram_hashes(c, q) for i, c in items.items()}
-        h = np.concatenate(list(hashes.values()))
-        item = np.concatenate([np.full(len(x), i) for i, x in hashes.items()])
-        place = np.concatenate([np.arange(len(x)) for x in hashes.values()])
-        order = np.argsort(h, kind="stable")
-        grams, first = np.unique(h[order], return_index=True)
+        grams = {i: packed_grams(c, q) for i, c in items.items()}
+        g = np.concatenate(list(grams.values()))
+        item = np.concatenate([np.full(len(x), i) for i, x in grams.items()])
+        place = np.concatenate([np.arange(len(x)) for x in grams.values()])
+        order = np.argsort(g, kind="stable")
+        known, first = np.unique(g[order], return_index=True)
         seen = np.zeros(1 << cls._BITS, bool)
-        seen[(grams >> np.uint64(64 - cls._BITS)).astype(np.int64)] = True
-        return cls(q, grams, np.append(first, len(h)), item[order], place[order], seen)
+        seen[cls._slot(known)] = True
+        return cls(q, known, np.append(first, len(g)), item[order], place[order], seen)
+
+    @classmethod
+    def _slot(cls, grams: np.ndarray) -> np.ndarray:
+        return ((grams * _BASE) >> np.uint64(64 - cls._BITS)).view(np.int64)
 
-    def hits(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def hits(self, symbols: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(item, diagonal) of every q-gram that text and item share."""
-        h = gram_hashes(codes, self.q)
-        at = np.flatnonzero(self.seen[(h >> np.uint64(64 - self._BITS)).astype(np.int64)])
-        k = np.searchsorted(self.grams, h[at])
+        g = packed_grams(symbols, self.q)
+        at = np.flatnonzero(self.seen[self._slot(g)])
+        here = g[at]
+        k = np.searchsorted(self.grams, here)
         k[k == len(self.grams)] = 0
-        same = self.grams[k] == h[at]
+        same = self.grams[k] == here
         at, k = at[same], k[same]
         n = self.first[k + 1] - self.first[k]
         entry = np.repeat(self.first[k] - np.concatenate(([0], np.cumsum(n)[:-1])), n) + np.arange(n.sum())
@@ -137,23 +151,31 @@ def banded_distance(item: np.ndarray, text: np.ndarray, low: int, high: int) ->
 
 
 class Matcher:
-    """One block of items, ready to be matched against texts."""
+    """One block of items, ready to be matched against texts.
+
+    For the filter, the items' characters become byte-sized symbols; characters that no item has become
+    0, and past 255 kinds several share a symbol, which can only let more bands through.
+    """
 
     def __init__(self, items: list[tuple[int | None, np.ndarray]], error_rate: float, max_q: int):
         self.ids = [i for i, _ in items]
         self.codes = [c for _, c in items]
         self.budget = np.array([int(error_rate * len(c)) for c in self.codes])
+        self.longest = max(len(c) for c in self.codes)
+        kinds = np.unique(np.concatenate(self.codes))
+        self.symbol = np.zeros(0x110000, np.uint8)
+        self.symbol[kinds] = np.arange(len(kinds)) % 255 + 1
         by_q: dict[int, dict[int, np.ndarray]] = {}
-        q_of = [min(max_q, len(c) // (e + 1)) for c, e in zip(self.codes, self.budget.tolist(), strict=True)]
+        q_of = [min(max_q, 8, len(c) // (e + 1)) for c, e in zip(self.codes, self.budget.tolist(), strict=True)]
         self.least = np.array([len(c) + 1 - q * (e + 1) for c, q, e in zip(self.codes, q_of, self.budget.tolist(), strict=True)])
         for i, q in enumerate(q_of):
-            by_q.setdefault(q, {})[i] = self.codes[i]
+            by_q.setdefault(q, {})[i] = self.symbol[self.codes[i]]
         self.indexes = [GramIndex.build(q, block) for q, block in sorted(by_q.items())]
 
-    def bands(self, codes: np.ndarray) -> Iterator[tuple[int, int, int]]:
+    def bands(self, symbols: np.ndarray) -> Iterator[tuple[int, int, int]]:
         """(item, lowest diagonal, highest diagonal) of the runs of bands that hold enough q-grams."""
         for index in self.indexes:
-            item, diag = index.hits(codes)
+            item, diag = index.hits(symbols)
             if not len(item):
                 continue
             width = self.budget[item] + 1
@@ -175,20 +197,43 @@ class Matcher:
                 yield i, first * w, (last + 2) * w - 1
                 k = stop + 1
 
-    def match(self, text: str | None) -> list[dict]:
-        codes, places = normalised(text or "")
-        found = []
-        for i, low, high in self.bands(codes):
-            item, e = self.codes[i], int(self.budget[i])
-            start, stop = max(0, low - e), min(len(codes), high + len(item) + e)
-            region = codes[start:stop]
+    def match_all(self, texts: list[str | None]) -> list[list[dict]]:
+        """Matches of each text; the texts of a slice are filtered as one array, with gaps between."""
+        forms = [normalised(t or "") for t in texts]
+        gap = np.zeros(8, np.uint8)
+        sizes = np.array([len(c) for c, _ in forms])
+        begin = np.concatenate(([0], np.cumsum(sizes + len(gap))[:-1]))
+        joined = np.concatenate([x for c, _ in forms for x in (self.symbol[c], gap)])
+        found: list[list[dict]] = [[] for _ in texts]
+        for i, low, high in self.bands(joined):
+            e = int(self.budget[i])
+            first = max(0, int(np.searchsorted(begin, low - e, side="right")) - 1)
+            last = int(np.searchsorted(begin, high + e + len(self.codes[i]), side="left"))
+            for d in range(first, last):
+                if hit := self._align(i, *forms[d], low - int(begin[d]), high - int(begin[d])):
+                    found[d].append(hit)
+        for f in found:
+            f.sort(key=lambda m: (m["start"], m["stop"], m["item_id"] is not None, m["item_id"] or 0))
+        return found
+
+    def _align(self, i: int, codes: np.ndarray, places: np.ndarray, low: int, high: int) -> dict | None:
+        item, e = self.codes[i], int(self.budget[i])
+        start, stop = max(0, low - e), min(len(codes), high + len(item) + e)
+        if stop - start < len(item) - e:
+            return None
+        region = codes[start:stop]
+        # an occurrence without edits is one diagonal that agrees everywhere
+        straight = np.flatnonzero((sliding_window_view(region, len(item)) == item).all(axis=1)) if len(region) >= len(item) else ()
+        if len(straight):
+            distance, at = 0, int(straight[0])
+            end = at + len(item)
+        else:
             distance, end = banded_distance(item, region, low - e - start, high + e - start)
-            if distance <= e:
-                back = region[:end][::-1]
-                _, length = banded_distance(item[::-1], back, -e, e)
-                at = end - length
-                found.append({"item_id": self.ids[i], "start": int(places[start + at]), "stop": int(places[start + end - 1]) + 1, "distance": distance})
-        return sorted(found, key=lambda f: (f["start"], f["stop"], f["item_id"] is not None, f["item_id"] or 0))
+            if distance > e:
+                return None
+            _, length = banded_distance(item[::-1], region[:end][::-1], -e, e)
+            at = end - length
+        return {"item_id": self.ids[i], "start": int(places[start + at]), "stop": int(places[start + end - 1]) + 1, "distance": distance}
 
 
 def _blocks(benchmark: DataFrame, block_chars: int) -> Iterator[list[tuple[int | None, np.ndarray]]]:
@@ -219,7 +264,7 @@ def find_matches(documents: DataFrame, benchmark: DataFrame, error_rate: float =
             for batch in batches:
                 for part in text_slices(batch):
                     before = part.column("matches").to_pylist()
-                    got = [b + matcher.match(t) for b, t in zip(before, part.column("text").to_pylist(), strict=True)]
+                    got = [b + m for b, m in zip(before, matcher.match_all(part.column("text").to_pylist()), strict=True)]
                     yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(got, _MATCH_ARROW)], names=[*names, "matches"])
 
         out = out.mapInArrow(run, schema)
