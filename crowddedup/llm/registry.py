@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from crowddedup.llm import chat_format, decontaminate, line_dedup, mixing, probminhash, toxicity, warc
+from crowddedup.llm import chat_format, decontaminate, hmm, line_dedup, mixing, probminhash, toxicity, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -96,6 +96,10 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.digest(mixing.mix(docs))
 
 
+def op10_hmm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return hmm.score(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 _OP9_SQL = r"""
 WITH RECURSIVE d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size FROM documents),
 s AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY source),
@@ -119,5 +123,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_decontaminate": op5_decontaminate,
     "op8_probminhash": op8_probminhash,
     "op9_mixing": op9_mixing,
+    "op10_hmm": op10_hmm,
 }
 ORACLE_SQL: dict[str, str] = {"op1_chat_format": _OP1_SQL, "op2_line_dedup": _OP2_SQL, "op3_warc": _OP3_SQL, "op9_mixing": _OP9_SQL}
