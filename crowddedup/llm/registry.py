@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from crowddedup.llm import chat_format, decontaminate, hmm, line_dedup, mixing, probminhash, toxicity, warc
+from crowddedup.llm import chat_format, cover_tree, decontaminate, hmm, line_dedup, mixing, probminhash, toxicity, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -87,6 +87,20 @@ def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest(decontaminate.find_matches(docs, _table(spark, sf_dir, "benchmark")))
 
 
+def op7_cover_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cover_tree.top_k(_table(spark, sf_dir, "embeddings").select("vec_id", "embedding"), F.col("id") % 100 == 0)
+
+
+_OP7_SQL = r"""
+WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(1024 * x::DOUBLE)::BIGINT) AS w FROM embeddings
+           WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+p AS (SELECT q.vec_id AS query_id, c.vec_id, list_inner_product(q.w::DOUBLE[], c.w::DOUBLE[])::BIGINT AS score
+      FROM v q JOIN v c ON q.vec_id % 100 = 0 AND c.vec_id <> q.vec_id),
+r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id)::INT AS rank FROM p)
+SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 10
+"""
+
+
 def op8_probminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return probminhash.near_duplicate_classes(_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
@@ -121,8 +135,9 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_warc": op3_warc,
     "op4_toxicity": op4_toxicity,
     "op5_decontaminate": op5_decontaminate,
+    "op7_cover_tree": op7_cover_tree,
     "op8_probminhash": op8_probminhash,
     "op9_mixing": op9_mixing,
     "op10_hmm": op10_hmm,
 }
-ORACLE_SQL: dict[str, str] = {"op1_chat_format": _OP1_SQL, "op2_line_dedup": _OP2_SQL, "op3_warc": _OP3_SQL, "op9_mixing": _OP9_SQL}
+ORACLE_SQL: dict[str, str] = {"op1_chat_format": _OP1_SQL, "op2_line_dedup": _OP2_SQL, "op3_warc": _OP3_SQL, "op7_cover_tree": _OP7_SQL, "op9_mixing": _OP9_SQL}
