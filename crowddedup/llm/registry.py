@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from crowddedup.llm import chat_format, cover_tree, decontaminate, hmm, line_dedup, mixing, probminhash, toxicity, warc
+from crowddedup.llm import chat_format, cover_tree, decontaminate, hmm, licences, line_dedup, mixing, probminhash, toxicity, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -87,6 +87,11 @@ def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest(decontaminate.find_matches(docs, _table(spark, sf_dir, "benchmark")))
 
 
+def op6_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    return licences.digest(licences.scan(docs, licences.train(docs)))
+
+
 def op7_cover_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cover_tree.top_k(_table(spark, sf_dir, "embeddings").select("vec_id", "embedding"), F.col("id") % 100 == 0)
 
@@ -135,6 +140,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_warc": op3_warc,
     "op4_toxicity": op4_toxicity,
     "op5_decontaminate": op5_decontaminate,
+    "op6_licences": op6_licences,
     "op7_cover_tree": op7_cover_tree,
     "op8_probminhash": op8_probminhash,
     "op9_mixing": op9_mixing,
