@@ -1,12 +1,67 @@
-"""The corpus pipeline: five stages over ``documents``, each written and read again."""
+"""The corpus pipeline: five stages over ``documents``, each written as Parquet and read again.
+
+Every stage takes (spark, docs, sf_dir); all but the last return the columns of ``documents``.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from crowddedup.llm import decontaminate, line_dedup, mixing, probminhash, toxicity
+from crowddedup.plans.scratch import materialise
+
+TOXIC_FROM = 0.7
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the classifier, trained on the labels at hand, scores below ``TOXIC_FROM``."""
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet").select("doc_id", "toxic")
+    model = toxicity.train(docs.select("doc_id", "text"), labels)
+    return toxicity.score(docs, model).where(F.col("score") < TOXIC_FROM).select(*docs.columns)
+
+
+def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without the lines that a smaller document holds; ``n_chars`` follows the text."""
+    kept = line_dedup.dedup_lines(docs)
+    text = F.when(F.col("text").isNotNull(), F.col("kept_text")).alias("text")
+    count = F.when(F.col("n_dropped") > 0, F.length("kept_text").cast("bigint")).otherwise(F.col("n_chars")).alias("n_chars")
+    return kept.select(*[text if c == "text" else count if c == "n_chars" else F.col(c) for c in docs.columns])
+
+
+def keep_one_of_each_class(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The smallest document of every near-duplicate class; rows without ``doc_id`` stay."""
+    classes = probminhash.near_duplicate_classes(docs.select("doc_id", "text"))
+    copies = classes.where("doc_id <> class_id").select("doc_id").distinct()
+    return docs.join(copies, "doc_id", "left_anti").select(*docs.columns)
+
+
+def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold no benchmark item within the edit budget."""
+    benchmark = spark.read.parquet(f"{sf_dir}/benchmark.parquet").select("item_id", "text")
+    return decontaminate.find_matches(docs, benchmark).where(F.size("matches") == 0).select(*docs.columns)
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Every document with its size, its source's size and target, and the copies and words taken."""
+    mixed = mixing.mix(docs)
+    return mixed.select(*docs.columns, "size", "source_size", F.round("target", 6).alias("target"), "copies", (F.col("copies") * F.col("size")).alias("taken"))
+
+
+STAGES = [
+    ("toxicity", drop_toxic),
+    ("line_dedup", drop_repeated_lines),
+    ("near_duplicates", keep_one_of_each_class),
+    ("decontamination", drop_contaminated),
+    ("mixing", mix_sources),
+]
 
-STAGES: list = []
+#: A classifier, a similarity join and an alignment: SQL cannot express them, the tests use brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for name, stage in STAGES[:-1]:
+        docs = materialise(stage(spark, docs, sf_dir), f"stage-{name}")
+    return STAGES[-1][1](spark, docs, sf_dir)
