@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark.sql import SparkSession
 
 SLICE_BYTES = 4 << 20
 
@@ -24,6 +26,18 @@ def text_slices(batch: pa.RecordBatch, column: str = "text", max_bytes: int = SL
         yield batch.slice(start)
 
 
+@contextmanager
+def small_batches(spark: SparkSession, rows: int = 256):
+    """While eager steps run, hand Python at most ``rows`` rows at once: whole texts make large batches."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    spark.conf.set(key, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 _C1, _C2 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 GOLDEN = np.uint64(0x9E3779B97F4A7C15)
 

@@ -11,10 +11,12 @@ register of its document. Two documents agree in a register with the probability
 Registers are grouped in ``bands`` of ``rows``; documents that agree in a whole band are candidates.
 
 Links: texts with one shingle multiset are one class from the start, held by their smallest ``doc_id``.
-In every band's bucket each member is verified against the bucket's smallest member; the verified links'
-components are contracted. Pairs of a bucket that are still in different components are then verified
-too, after a comparison of one bit a register that a similar pair fails with probability below 1e-6.
-So a bucket of n like documents costs n verifications and no cap is set on its size.
+In every band's bucket each member is verified against one lead, the member with most companions over all
+its buckets, which lies near the middle of its group; the verified links' components are contracted. Pairs
+of a bucket that are still in different components come next. As 1 - similarity is a metric, a pair whose
+distances to the lead differ by more than 1 - ``similarity`` is no link, and as a second sieve four bits of
+every register are compared, which a link fails with probability below 1e-6. What is left, each pair once,
+is verified exactly. So a bucket of n like documents costs n verifications and no cap is set on its size.
 
 Defined cases: null and empty texts have no shingle and are one class; texts of one to four words have
 one shingle, all their words; repeated rows of one ``doc_id`` are one document; rows with a null
@@ -32,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from crowddedup.llm.arrow_text import GOLDEN, mix64, text_slices, word_hashes
+from crowddedup.llm.arrow_text import GOLDEN, mix64, small_batches, text_slices, word_hashes
 from crowddedup.operators.graph import components
 from crowddedup.plans.scratch import materialise
 
@@ -50,6 +52,16 @@ class NearDuplicates:
     def registers(self) -> int:
         return self.bands * self.rows
 
+    @property
+    def words_of_nibbles(self) -> int:
+        return -(-self.registers // 16)
+
+    @property
+    def most_different(self) -> int:
+        """Registers whose four bits may differ: five standard deviations above the mean at the bound."""
+        p = (1 - self.similarity) * 15 / 16
+        return int(self.registers * p + 5 * (self.registers * p * (1 - p)) ** 0.5) + 1
+
 
 def shingle_counts(texts: list[str], words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(row, shingle hash, count) of the distinct shingles of every text, sorted by row and hash."""
@@ -86,7 +98,7 @@ def prob_minhash(row: np.ndarray, element: np.ndarray, weight: np.ndarray, n_row
     rounds = 0
     while len(active):
         rounds += 1
-        bits = mix64(element[active] + np.uint64(rounds) * GOLDEN)
+        bits = mix64(element[active] + np.uint64(rounds * int(GOLDEN) & 2**64 - 1))
         gap = -np.log(((bits >> np.uint64(11)).astype(np.float64) + 0.5) * 2.0**-53) / weight[active]
         now[active] += gap
         live = now[active] < latest[row[active]]
@@ -137,11 +149,11 @@ def _digests(row: np.ndarray, element: np.ndarray, weight: np.ndarray, n_rows: i
     return sums[0], sums[1]
 
 
-_SIGNED = "doc_id bigint, d1 bigint, d2 bigint, bands array<bigint>, bits array<bigint>"
+_SIGNED = "doc_id bigint, d1 bigint, d2 bigint, bands array<bigint>, nibbles array<bigint>"
 
 
 def signatures(documents: DataFrame, how: NearDuplicates) -> DataFrame:
-    """``doc_id``, the multiset's digest, one hash a band and one bit a register; no text and no shingles."""
+    """``doc_id``, the multiset's digest, one hash a band and four bits a register; no text and no shingles."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -152,13 +164,12 @@ def signatures(documents: DataFrame, how: NearDuplicates) -> DataFrame:
                 band = np.zeros((n, how.bands), np.uint64)
                 for r in range(how.rows):
                     band = mix64(band * GOLDEN + value[:, r :: how.rows][:, : how.bands])
-                bit = (mix64(value) & np.uint64(1)).astype(np.uint8)
-                wide = np.zeros((n, -(-how.registers // 64) * 64), np.uint8)
-                wide[:, : how.registers] = bit
-                packed = np.packbits(wide, axis=1).view(np.int64)
+                wide = np.zeros((n, how.words_of_nibbles * 16), np.uint8)
+                wide[:, : how.registers] = (mix64(value) & np.uint64(15)).astype(np.uint8)
+                packed = (wide[:, ::2] << np.uint8(4) | wide[:, 1::2]).view(np.int64)
                 d1, d2 = _digests(row, element, weight, n)
                 yield pa.RecordBatch.from_arrays(
-                    [part.column("doc_id"), pa.array(d1), pa.array(d2), _lists(band.view(np.int64)), _lists(packed)], names=["doc_id", "d1", "d2", "bands", "bits"]
+                    [part.column("doc_id"), pa.array(d1), pa.array(d2), _lists(band.view(np.int64)), _lists(packed)], names=["doc_id", "d1", "d2", "bands", "nibbles"]
                 )
 
     return documents.where("doc_id IS NOT NULL").select("doc_id", "text").mapInArrow(run, _SIGNED)
@@ -195,8 +206,8 @@ def _weighted(shingles: bytes, counts: bytes) -> tuple[np.ndarray, np.ndarray]:
     return s, np.frombuffer(counts, np.uint32) if counts else np.ones(len(s), np.uint32)
 
 
-def verify(pairs: DataFrame, shingled: DataFrame, how: NearDuplicates) -> DataFrame:
-    """The pairs (a, b) whose exact similarity reaches the bound, with it."""
+def verify(pairs: DataFrame, shingled: DataFrame) -> DataFrame:
+    """``a, b, similarity``: the exact similarity of every pair."""
     side = lambda c: shingled.select(F.col("rid").alias(c), F.struct("shingles", "counts").alias(f"s{c}"))
     both = pairs.join(side("a"), "a").join(side("b"), "b")
 
@@ -204,13 +215,11 @@ def verify(pairs: DataFrame, shingled: DataFrame, how: NearDuplicates) -> DataFr
         for batch in batches:
             a, b = batch.column("a").to_pylist(), batch.column("b").to_pylist()
             sa, sb = batch.column("sa"), batch.column("sb")
-            kept = []
+            exact = []
             for i in range(batch.num_rows):
                 p, q = sa[i].as_py(), sb[i].as_py()
-                s = probability_jaccard(*_weighted(p["shingles"], p["counts"]), *_weighted(q["shingles"], q["counts"]))
-                if s >= how.similarity - 1e-12:
-                    kept.append((a[i], b[i], s))
-            yield pa.RecordBatch.from_pydict({"a": [k[0] for k in kept], "b": [k[1] for k in kept], "similarity": [k[2] for k in kept]}, schema=_LINKS)
+                exact.append(probability_jaccard(*_weighted(p["shingles"], p["counts"]), *_weighted(q["shingles"], q["counts"])))
+            yield pa.RecordBatch.from_pydict({"a": a, "b": b, "similarity": exact}, schema=_LINKS)
 
     return both.select("a", "b", "sa", "sb").mapInArrow(run, "a bigint, b bigint, similarity double")
 
@@ -218,41 +227,51 @@ def verify(pairs: DataFrame, shingled: DataFrame, how: NearDuplicates) -> DataFr
 _LINKS = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("similarity", pa.float64())])
 
 
-def _bits_differ(k: int) -> F.Column:
-    return sum((F.bit_count(F.col(f"x.bits")[i].bitwiseXOR(F.col(f"y.bits")[i])) for i in range(k)), F.lit(0))
+def _different(how: NearDuplicates) -> F.Column:
+    """How many of two signatures' registers differ in their four bits."""
+    total = F.lit(0)
+    for i in range(how.words_of_nibbles):
+        x = F.col("x.nibbles")[i].bitwiseXOR(F.col("y.nibbles")[i])
+        x = x.bitwiseOR(F.shiftrightunsigned(x, 2))
+        x = x.bitwiseOR(F.shiftrightunsigned(x, 1)).bitwiseAND(F.lit(0x1111111111111111))
+        total = total + F.bit_count(x)
+    return total
 
 
 def near_duplicate_classes(documents: DataFrame, how: NearDuplicates = NearDuplicates()) -> DataFrame:
     """``doc_id, class_id`` of every document; ``class_id`` is the smallest ``doc_id`` of its class."""
-    signed = materialise(signatures(documents, how), "signatures")
-    held = materialise(signed.groupBy("d1", "d2").agg(F.min("doc_id").alias("rid"), F.first("bands").alias("bands"), F.first("bits").alias("bits")), "representatives")
-    entry = held.select("rid", F.posexplode("bands").alias("band", "bucket"))
-    lead = entry.groupBy("band", "bucket").agg(F.min("rid").alias("lead"), F.count("*").alias("members")).where("members > 1").drop("members")
-    lead = materialise(lead, "buckets")
-    # one row for each member of a shared bucket
-    shared = materialise(entry.join(lead, ["band", "bucket"]), "members")
-    pairs = shared.where("rid <> lead").select(F.col("lead").alias("a"), F.col("rid").alias("b")).distinct()
-    needed = shared.select("rid").distinct()
-    texts = documents.where("doc_id IS NOT NULL").select(F.col("doc_id").alias("rid"), "text").dropDuplicates(["rid"]) if _repeats(signed) else documents.where("doc_id IS NOT NULL").select(F.col("doc_id").alias("rid"), "text")
-    shingled = materialise(_shingled(texts.join(needed, "rid", "left_semi"), how), "shingles")
-    links = materialise(verify(pairs, shingled, how), "links")
-    label = components(links)
-    # buckets that still hold two components: verify what the leads did not connect
-    named = shared.join(label, "rid", "left").withColumn("cid", F.coalesce("cid", "rid"))
-    mixed = named.groupBy("band", "bucket").agg(F.min("cid").alias("low"), F.max("cid").alias("high")).where("low < high").select("band", "bucket")
-    open_ = materialise(named.join(mixed, ["band", "bucket"]).join(held.select("rid", "bits"), "rid"), "open-buckets")
-    # of two similar documents a register's bits differ with probability (1 - s) / 2
-    mean = how.registers * (1 - how.similarity) / 2
-    most = int(mean + 5 * (mean * (1 + how.similarity) / 2) ** 0.5) + 1
-    words = -(-how.registers // 64)
-    cross = open_.alias("x").join(
-        open_.alias("y"),
-        (F.col("x.band") == F.col("y.band")) & (F.col("x.bucket") == F.col("y.bucket")) & (F.col("x.rid") < F.col("y.rid"))
-        & (F.col("x.cid") != F.col("y.cid")) & (F.col("x.lead") != F.col("x.rid")) & (_bits_differ(words) <= most),
-    )
-    cross = cross.select(F.col("x.rid").alias("a"), F.col("y.rid").alias("b")).distinct()
-    more = materialise(verify(cross, shingled, how), "links")
-    label = components(links.select("a", "b").unionByName(more.select("a", "b")))
+    with small_batches(documents.sparkSession):
+        signed = materialise(signatures(documents, how), "signatures")
+        held = materialise(signed.groupBy("d1", "d2").agg(F.min("doc_id").alias("rid"), F.first("bands").alias("bands"), F.first("nibbles").alias("nibbles")), "representatives")
+        entry = held.select("rid", F.posexplode("bands").alias("band", "bucket"))
+        full = entry.groupBy("band", "bucket").agg(F.count("*").alias("members")).where("members > 1")
+        # one row for each member of a shared bucket
+        shared = materialise(entry.join(full, ["band", "bucket"]), "members")
+        # the member that shares most with others is the nearest to a group's middle
+        mass = shared.groupBy("rid").agg(F.sum("members").alias("mass"))
+        weighed = shared.join(mass, "rid").select("band", "bucket", F.struct("mass", (-F.col("rid")).alias("down")).alias("w"))
+        lead = weighed.groupBy("band", "bucket").agg((-F.max("w")["down"]).alias("lead"))
+        led = materialise(shared.join(lead, ["band", "bucket"]).select("band", "bucket", "rid", "lead"), "led-members")
+        pairs = led.where("rid <> lead").select(F.col("lead").alias("a"), F.col("rid").alias("b")).distinct()
+        texts = documents.where("doc_id IS NOT NULL").select(F.col("doc_id").alias("rid"), "text")
+        texts = texts.dropDuplicates(["rid"]) if _repeats(signed) else texts
+        shingled = materialise(_shingled(texts.join(mass.select("rid"), "rid", "left_semi"), how), "shingles")
+        told = materialise(verify(pairs, shingled), "similarities")
+        near = F.col("similarity") >= how.similarity - 1e-12
+        links = told.where(near).select("a", "b")
+        label = materialise(components(links), "labels")
+        named = led.join(label, "rid", "left").withColumn("cid", F.coalesce("cid", "rid"))
+        mixed = named.groupBy("band", "bucket").agg(F.min("cid").alias("low"), F.max("cid").alias("high")).where("low < high").select("band", "bucket")
+        to_lead = told.select(F.col("a").alias("lead"), F.col("b").alias("rid"), (1 - F.col("similarity")).alias("away"))
+        rest = named.where("rid <> lead").join(mixed, ["band", "bucket"]).join(to_lead, ["lead", "rid"])
+        rest = materialise(rest.join(held.select("rid", "bands", "nibbles"), "rid"), "open-members")
+        x, y = rest.alias("x"), rest.alias("y")
+        same = (F.col("x.band") == F.col("y.band")) & (F.col("x.bucket") == F.col("y.bucket")) & (F.col("x.rid") < F.col("y.rid")) & (F.col("x.cid") != F.col("y.cid"))
+        reach = F.abs(F.col("x.away") - F.col("y.away")) <= 1 - how.similarity + 1e-9
+        earlier = F.exists(F.arrays_zip(F.slice("x.bands", F.lit(1), F.col("x.band")).alias("p"), F.slice("y.bands", F.lit(1), F.col("y.band")).alias("q")), lambda z: z["p"] == z["q"])
+        cross = x.join(y, same & reach & (_different(how) <= how.most_different) & ~earlier).select(F.col("x.rid").alias("a"), F.col("y.rid").alias("b"))
+        more = verify(cross, shingled).where(near).select("a", "b")
+        label = components(links.unionByName(materialise(more, "links")))
     cls = held.select("rid", "d1", "d2").join(label, "rid", "left").select("d1", "d2", F.coalesce("cid", "rid").alias("class_id"))
     return signed.select("doc_id", "d1", "d2").join(cls, ["d1", "d2"]).select("doc_id", "class_id")
 
