@@ -15,7 +15,7 @@ In every band's bucket each member is verified against one lead, the member with
 its buckets, which lies near the middle of its group; the verified links' components are contracted. Pairs
 of a bucket that are still in different components come next. As 1 - similarity is a metric, a pair whose
 distances to the lead differ by more than 1 - ``similarity`` is no link, and as a second sieve four bits of
-every register are compared, which a link fails with probability below 1e-6. What is left, each pair once,
+every register are compared, which a link fails with probability below 1e-5. What is left, each pair once,
 is verified exactly. So a bucket of n like documents costs n verifications and no cap is set on its size.
 
 Defined cases: null and empty texts have no shingle and are one class; texts of one to four words have
@@ -45,8 +45,8 @@ class NearDuplicates:
 
     words: int = 5
     similarity: float = 0.8
-    bands: int = 25
-    rows: int = 5
+    bands: int = 40
+    rows: int = 7
 
     @property
     def registers(self) -> int:
@@ -58,9 +58,9 @@ class NearDuplicates:
 
     @property
     def most_different(self) -> int:
-        """Registers whose four bits may differ: five standard deviations above the mean at the bound."""
+        """Registers whose four bits may differ: 4.5 standard deviations above the mean at the bound."""
         p = (1 - self.similarity) * 15 / 16
-        return int(self.registers * p + 5 * (self.registers * p * (1 - p)) ** 0.5) + 1
+        return int(self.registers * p + 4.5 * (self.registers * p * (1 - p)) ** 0.5) + 1
 
 
 def shingle_counts(texts: list[str], words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -255,7 +255,7 @@ def near_duplicate_classes(documents: DataFrame, how: NearDuplicates = NearDupli
         pairs = led.where("rid <> lead").select(F.col("lead").alias("a"), F.col("rid").alias("b")).distinct()
         texts = documents.where("doc_id IS NOT NULL").select(F.col("doc_id").alias("rid"), "text")
         texts = texts.dropDuplicates(["rid"]) if _repeats(signed) else texts
-        shingled = materialise(_shingled(texts.join(mass.select("rid"), "rid", "left_semi"), how), "shingles")
+        shingled = materialise(_shingled(texts.join(mass.select("rid").hint("merge"), "rid", "left_semi"), how), "shingles")
         told = materialise(verify(pairs, shingled), "similarities")
         near = F.col("similarity") >= how.similarity - 1e-12
         links = told.where(near).select("a", "b")
