@@ -37,3 +37,27 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         left = materialise(left.select(F.least("ta", "tb").alias("a"), F.greatest("ta", "tb").alias("b")).distinct(), "edges")
         if left.isEmpty():
             return labels
+
+
+def rank_greedy(vertices: DataFrame, edges: DataFrame) -> DataFrame:
+    """The vertices taken by a scan in id order that skips every neighbour of a taken one.
+
+    ``vertices`` has ``v``; ``edges`` has ``lo < hi`` and may hold other vertices. Every round takes
+    all vertices without an open smaller neighbour and drops their neighbours, so a random order needs
+    a logarithmic number of rounds.
+    """
+    open_v = materialise(vertices.select("v").distinct(), "open")
+    pick = lambda c: open_v.select(F.col("v").alias(c))
+    open_e = materialise(edges.select("lo", "hi").join(pick("lo"), "lo", "left_semi").join(pick("hi"), "hi", "left_semi"), "open-edges")
+    taken = None
+    while True:
+        first = materialise(open_v.join(open_e.select(F.col("hi").alias("v")), "v", "left_anti"), "taken")
+        taken = first if taken is None else taken.unionByName(first)
+        if open_e.isEmpty():
+            return taken
+        lost = materialise(open_e.join(first.withColumnRenamed("v", "lo"), "lo", "left_semi").select(F.col("hi").alias("v")).distinct(), "lost")
+        gone = materialise(first.unionByName(lost), "gone")
+        open_v = materialise(open_v.join(gone, "v", "left_anti"), "open")
+        open_e = materialise(open_e.join(gone.withColumnRenamed("v", "lo"), "lo", "left_anti").join(gone.withColumnRenamed("v", "hi"), "hi", "left_anti"), "open-edges")
+        if open_v.isEmpty():
+            return taken
