@@ -379,21 +379,20 @@ def transitive_by_node(records: list, book: Book) -> dict:
     """Records by falling expected number of duplicates; one question to each earlier cluster in reach."""
     near = neighbours(book.scores)
     weight = {v: sum(book.scores[key(v, u)] for u in near[v]) for v in records}
-    sets, placed = Sets(), set()
+    d, placed = Deductions(), set()
     for v in sorted(records, key=lambda v: (-weight[v], v)):
         best: dict = {}
         for u in near[v]:
             if u in placed:
-                c, p = sets.find(u), key(v, u)
+                c, p = d.sets.find(u), key(v, u)
                 if c not in best or (-book.scores[p], p) < (-book.scores[best[c]], best[c]):
                     best[c] = p
         for p in sorted(best.values(), key=lambda p: (-book.scores[p], p)):
-            book.ask([p])
-            if book.yes(p):
-                sets.join(*p)
-                break
+            if d.follows(p) is None:
+                book.ask([p])
+                d.learn(p, book.yes(p))
         placed.add(v)
-    return {v: sets.find(v) for v in records}
+    return {v: d.sets.find(v) for v in records}
 
 
 def ask_all(records: list, book: Book, cluster: str = "sorted_neighbourhood", order: list | None = None, sort_keys: dict | None = None, window: int = 10) -> dict:
