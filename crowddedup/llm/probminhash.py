@@ -11,12 +11,13 @@ register of its document. Two documents agree in a register with the probability
 Registers are grouped in ``bands`` of ``rows``; documents that agree in a whole band are candidates.
 
 Links: texts with one shingle multiset are one class from the start, held by their smallest ``doc_id``.
-In every band's bucket each member is verified against one lead, the member with most companions over all
-its buckets, which lies near the middle of its group; the verified links' components are contracted. Pairs
-of a bucket that are still in different components come next. As 1 - similarity is a metric, a pair whose
-distances to the lead differ by more than 1 - ``similarity`` is no link, and as a second sieve four bits of
-every register are compared, which a link fails with probability below 1e-5. What is left, each pair once,
-is verified exactly. So a bucket of n like documents costs n verifications and no cap is set on its size.
+The member of a bucket with most companions over all its buckets lies near the middle of its group and
+leads the bucket; a document's anchor is the heaviest lead that it meets. Every document is verified
+against its anchor and the components of these links are contracted. Pairs of a bucket that are still in
+different components come next. As 1 - similarity is a metric, a pair whose distances to a common anchor
+differ by more than 1 - ``similarity`` is no link, and as a second sieve four bits of every register are
+compared, which a link fails with probability below 1e-5. What is left, each pair once, is verified
+exactly. So n like documents cost n verifications, and no cap is set on the size of a bucket.
 
 Defined cases: null and empty texts have no shingle and are one class; texts of one to four words have
 one shingle, all their words; repeated rows of one ``doc_id`` are one document; rows with a null
@@ -41,16 +42,17 @@ from crowddedup.plans.scratch import materialise
 
 @dataclass(frozen=True)
 class NearDuplicates:
-    """Parameters: shingle length in words, least similarity, bands and registers a band."""
+    """Parameters: shingle length in words, least similarity, bands, registers a band and further ones."""
 
     words: int = 5
     similarity: float = 0.8
     bands: int = 40
     rows: int = 7
+    more: int = 168  # registers outside the bands, for the sieve
 
     @property
     def registers(self) -> int:
-        return self.bands * self.rows
+        return self.bands * self.rows + self.more
 
     @property
     def words_of_nibbles(self) -> int:
@@ -163,7 +165,7 @@ def signatures(documents: DataFrame, how: NearDuplicates) -> DataFrame:
                 value = prob_minhash(row, element, weight.astype(np.float64), n, how.registers)
                 band = np.zeros((n, how.bands), np.uint64)
                 for r in range(how.rows):
-                    band = mix64(band * GOLDEN + value[:, r :: how.rows][:, : how.bands])
+                    band = mix64(band * GOLDEN + value[:, r * how.bands : (r + 1) * how.bands])
                 wide = np.zeros((n, how.words_of_nibbles * 16), np.uint8)
                 wide[:, : how.registers] = (mix64(value) & np.uint64(15)).astype(np.uint8)
                 packed = (wide[:, ::2] << np.uint8(4) | wide[:, 1::2]).view(np.int64)
@@ -250,9 +252,11 @@ def near_duplicate_classes(documents: DataFrame, how: NearDuplicates = NearDupli
         # the member that shares most with others is the nearest to a group's middle
         mass = shared.groupBy("rid").agg(F.sum("members").alias("mass"))
         weighed = shared.join(mass, "rid").select("band", "bucket", F.struct("mass", (-F.col("rid")).alias("down")).alias("w"))
-        lead = weighed.groupBy("band", "bucket").agg((-F.max("w")["down"]).alias("lead"))
-        led = materialise(shared.join(lead, ["band", "bucket"]).select("band", "bucket", "rid", "lead"), "led-members")
-        pairs = led.where("rid <> lead").select(F.col("lead").alias("a"), F.col("rid").alias("b")).distinct()
+        lead = weighed.groupBy("band", "bucket").agg(F.max("w").alias("lead"))
+        # the heaviest lead of all its buckets is a member's anchor
+        anchor = shared.join(lead, ["band", "bucket"]).groupBy("rid").agg((-F.max("lead")["down"]).alias("anchor"))
+        anchor = materialise(anchor, "anchors")
+        pairs = anchor.where("rid <> anchor").select(F.col("anchor").alias("a"), F.col("rid").alias("b"))
         texts = documents.where("doc_id IS NOT NULL").select(F.col("doc_id").alias("rid"), "text")
         texts = texts.dropDuplicates(["rid"]) if _repeats(signed) else texts
         shingled = materialise(_shingled(texts.join(mass.select("rid").hint("merge"), "rid", "left_semi"), how), "shingles")
@@ -260,16 +264,18 @@ def near_duplicate_classes(documents: DataFrame, how: NearDuplicates = NearDupli
         near = F.col("similarity") >= how.similarity - 1e-12
         links = told.where(near).select("a", "b")
         label = materialise(components(links), "labels")
-        named = led.join(label, "rid", "left").withColumn("cid", F.coalesce("cid", "rid"))
+        named = shared.join(label, "rid", "left").withColumn("cid", F.coalesce("cid", "rid"))
         mixed = named.groupBy("band", "bucket").agg(F.min("cid").alias("low"), F.max("cid").alias("high")).where("low < high").select("band", "bucket")
-        to_lead = told.select(F.col("a").alias("lead"), F.col("b").alias("rid"), (1 - F.col("similarity")).alias("away"))
-        rest = named.where("rid <> lead").join(mixed, ["band", "bucket"]).join(to_lead, ["lead", "rid"])
-        rest = materialise(rest.join(held.select("rid", "bands", "nibbles"), "rid"), "open-members")
+        away = told.select(F.col("b").alias("rid"), (1 - F.col("similarity")).alias("away"))
+        away = anchor.join(away, "rid", "left").fillna(0.0, ["away"])
+        rest = named.join(mixed, ["band", "bucket"]).join(away, "rid").join(held.select("rid", "bands", "nibbles"), "rid")
+        rest = materialise(rest, "open-members")
         x, y = rest.alias("x"), rest.alias("y")
         same = (F.col("x.band") == F.col("y.band")) & (F.col("x.bucket") == F.col("y.bucket")) & (F.col("x.rid") < F.col("y.rid")) & (F.col("x.cid") != F.col("y.cid"))
-        reach = F.abs(F.col("x.away") - F.col("y.away")) <= 1 - how.similarity + 1e-9
+        fresh = (F.col("x.anchor") != F.col("y.rid")) & (F.col("y.anchor") != F.col("x.rid"))
+        reach = (F.col("x.anchor") != F.col("y.anchor")) | (F.abs(F.col("x.away") - F.col("y.away")) <= 1 - how.similarity + 1e-9)
         earlier = F.exists(F.arrays_zip(F.slice("x.bands", F.lit(1), F.col("x.band")).alias("p"), F.slice("y.bands", F.lit(1), F.col("y.band")).alias("q")), lambda z: z["p"] == z["q"])
-        cross = x.join(y, same & reach & (_different(how) <= how.most_different) & ~earlier).select(F.col("x.rid").alias("a"), F.col("y.rid").alias("b"))
+        cross = x.join(y, same & fresh & reach & (_different(how) <= how.most_different) & ~earlier).select(F.col("x.rid").alias("a"), F.col("y.rid").alias("b"))
         more = verify(cross, shingled).where(near).select("a", "b")
         label = components(links.unionByName(materialise(more, "links")))
     cls = held.select("rid", "d1", "d2").join(label, "rid", "left").select("d1", "d2", F.coalesce("cid", "rid").alias("class_id"))
