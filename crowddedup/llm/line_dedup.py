@@ -59,6 +59,7 @@ class LineIndex:
     fan_in: int = 2
     buckets: int | None = None
     levels: list[list[str]] = field(default_factory=list)
+    paths: dict[str, str] = field(default_factory=dict)
 
     def _tables(self) -> list[str]:
         return [t for level in reversed(self.levels) for t in level]
@@ -66,17 +67,19 @@ class LineIndex:
     def _write_run(self, keys: DataFrame) -> str:
         n = self.buckets or int(self.spark.conf.get("spark.sql.shuffle.partitions"))
         name = f"line_run_{uuid.uuid4().hex}"
+        self.paths[name] = fresh_path(self.spark, name)
         spread = keys.select("h1", "h2", "owner").repartition(n, "h1", "h2")
-        spread.write.format("parquet").option("compression", "none").bucketBy(n, "h1", "h2").sortBy("h1", "h2").option("path", fresh_path(self.spark, name)).saveAsTable(name)
+        spread.write.format("parquet").option("compression", "none").bucketBy(n, "h1", "h2").sortBy("h1", "h2").option("path", self.paths[name]).saveAsTable(name)
         return name
 
-    def owners(self) -> DataFrame | None:
-        """All runs as one table; a key is in one run only."""
-        out = None
-        for t in self._tables():
-            run = self.spark.table(t)
-            out = run if out is None else out.unionByName(run)
-        return out
+    def owners(self) -> DataFrame:
+        """All runs as one table; a key is in one run only.
+
+        Read by path, without the buckets: a join with all lines is shuffled on both sides, so that
+        adaptive execution can split the partition of a line that stands in very many documents.
+        """
+        paths = [self.paths[t] for t in self._tables()]
+        return self.spark.read.schema("h1 bigint, h2 bigint, owner bigint").parquet(*paths)
 
     def unseen(self, keys: DataFrame) -> DataFrame:
         """Keys that no run holds: one merge anti-join a run."""
@@ -103,15 +106,15 @@ class LineIndex:
             at += 1
 
     def _drop(self, table: str) -> None:
-        where = self.spark.sql(f"DESCRIBE FORMATTED {table}").where("col_name = 'Location'").first()["data_type"]
         self.spark.sql(f"DROP TABLE {table}")
-        drop_path(self.spark, where)
+        drop_path(self.spark, self.paths.pop(table))
 
 
 def _batches(documents: DataFrame, n_batches: int) -> list[Column]:
     """Conditions on ``doc`` that split the table into ascending ranges of like size."""
-    cuts = documents.stat.approxQuantile("doc_id", [i / n_batches for i in range(1, n_batches)], 0.01)
-    cuts = sorted({int(c) for c in cuts})
+    shares = [i / n_batches for i in range(1, n_batches)]
+    found = documents.agg(F.percentile_approx("doc_id", shares, 1000)).first()[0] if shares else None
+    cuts = sorted({int(c) for c in found or ()})
     edges = [None, *cuts, None]
     doc, out = F.col("doc"), []
     for low, high in zip(edges, edges[1:], strict=False):
