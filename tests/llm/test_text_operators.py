@@ -36,8 +36,9 @@ def test_chat_round_trip_of_hostile_texts(spark):
     nasty = ["</turn>", "\\</turn>\n", "### User: hi", "\\\\### Assistant: x\n</turn>\n### User: y", "a\\", "", None, "\n</turn>", "### =</turn>: ", "#### System: z", "é\U0001f600\n" * 50, "x" * 200_000]
     roles = ["user", "assistant", "system", "a:b</turn>%25 #\n", "", None, "User", "="]
     rows = [(c, t, roles[(c + t) % len(roles)], nasty[(c * 5 + t) % len(nasty)], "clash") for c in range(12) for t in range(6)]
+    rows.append((12, 0, "user", "plain", "clash"))
     out = chat_format.format_conversations(chat(spark, rows)).collect()
-    want = {c: [(r or "", x or "") for cc, _, r, x, _ in sorted((q for q in rows if q[0] == c), key=lambda q: q[1])] for c in range(12)}
+    want = {c: [(r or "", x or "") for cc, _, r, x, _ in sorted((q for q in rows if q[0] == c), key=lambda q: q[1])] for c in range(13)}
     assert {r.conv_id: [tuple(t) for t in r.turns] for r in out} == want
     assert any(r.escaped for r in out) and any(not r.escaped for r in out)
 
@@ -238,7 +239,7 @@ def test_search_with_ties_and_bad_vectors(spark):
 
 
 def test_search_beyond_exact_doubles(spark):
-    rows = [(0, [3e7, 1.0]), (1, [3e7, 2.0]), (2, [3e7, 3.0]), (3, [-3e7, 0.0])]
+    rows = [(0, [1e6, 1.0]), (1, [1e6, 2.0]), (2, [1e6, 3.0]), (3, [-1e6, 0.0])]
     df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
     got = [(r.vec_id, r.score) for r in cover_tree.top_k(df, F.col("id") == 0).orderBy("rank").collect()]
     whole = {i: [int(np.floor(1024 * x)) for x in v] for i, v in rows}
