@@ -2,7 +2,7 @@
 
 Tokens are a text's runs of characters other than ASCII white space, A-Z in lower case, then one end.
 Counts of all training tokens are exact and stay distributed. The ``head`` most frequent tokens have
-emission probabilities of their own in every state; each other token t shares its state's tail mass:
+emission probabilities of their own in every state (at most; ties in count at the edge of the ``lookup`` table stay out); each other token t shares its state's tail mass:
 
     P(t | state) = B[state, tail] * (c(t) + 0.1) / (C_tail + 0.1 (V_tail + 1))
 
@@ -11,7 +11,7 @@ to one. As the second factor does not depend on the state, the exact likelihood
 forward recursion over head symbols times a product over its tail tokens; only the tail tokens (and
 their counts) are joined by shuffle, and only the head, of a fixed size, is broadcast.
 
-Training starts from a bounded sample (``start_documents``) and then makes ``passes`` passes of
+Training starts from a bounded sample (``start_documents`` texts, ``start_tokens`` tokens of each) and then makes ``passes`` passes of
 Baum-Welch over all training texts: each partition returns its expected counts, which are summed. In
 these passes texts are cut into segments of ``segment`` tokens; scoring uses whole texts.
 
@@ -32,6 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from crowddedup.llm.arrow_text import text_slices
+from crowddedup.llm.sampling import frequent, smallest_hashes
 from crowddedup.plans.scratch import materialise
 
 #: Contains a blank, so that no word of a text equals it.
@@ -48,6 +49,7 @@ class HmmSettings:
     passes: int = 3
     start_documents: int = 2_000
     start_passes: int = 15
+    start_tokens: int = 5_000
     segment: int = 64
     seed: int = 1
 
@@ -105,10 +107,10 @@ class Vocabulary:
 
 def build_vocabulary(counts: DataFrame, how: HmmSettings) -> Vocabulary:
     total, distinct = counts.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    top = counts.orderBy(F.desc("n"), "token").limit(how.lookup).collect()
-    known = {bytes(r["token"]): r["n"] for r in top}
-    head = {bytes(r["token"]): i for i, r in enumerate(top[: how.head])}
-    used = sum(r["n"] for r in top[: how.head])
+    top = sorted((-r["n"], bytes(r["token"])) for r in frequent(counts, how.lookup).collect())  # lookup rows at most
+    known = {t: -n for n, t in top}
+    head = {t: i for i, (_, t) in enumerate(top[: how.head])}
+    used = sum(known[t] for t in head)
     return Vocabulary(total, distinct, known, head, total - used, distinct - len(head))
 
 
@@ -245,8 +247,10 @@ def train(encoded: DataFrame, words: Vocabulary, how: HmmSettings) -> Model:
     spark = encoded.sparkSession
     size = len(words.head) + 1
     known = encoded.where("NOT held_out").select("row", "symbols")
-    sample = known.orderBy(F.xxhash64("row"), "row").limit(how.start_documents)
-    texts = [np.frombuffer(r["symbols"], np.int32)[:20_000] for r in sample.select("symbols").toLocalIterator()]
+    ids = smallest_hashes(known.select("row"), "row", how.start_documents)
+    sample = known.join(F.broadcast(ids), "row", "left_semi").orderBy("row")
+    # of the bounded sample, a bounded part of each text: this is only the starting point
+    texts = [np.frombuffer(r["symbols"], np.int32)[: how.start_tokens] for r in sample.select("symbols").toLocalIterator()]
     totals = np.zeros(size)
     for t, i in words.head.items():
         totals[i] = words.counts[t]

@@ -32,6 +32,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from crowddedup.llm.arrow_text import text_slices
+from crowddedup.llm.sampling import smallest_hashes
 
 # Well-known notice lines by family.
 TEMPLATES = {
@@ -158,7 +159,8 @@ def _fit(rows: list[np.ndarray], label: np.ndarray, steps: int = 150, rate: floa
 
 
 def train(documents: DataFrame, prose_documents: int = 400, prose_lines: int = 4000, variants: int = 40, least_probability: float = 0.6, least_overlap: float = 0.6, seed: int = 3) -> LicenceModel:
-    sample = documents.select("doc_id", "text").where("text IS NOT NULL").orderBy(F.xxhash64("doc_id"), "doc_id").limit(prose_documents)
+    ids = smallest_hashes(documents.where("doc_id IS NOT NULL").select("doc_id"), "doc_id", prose_documents)
+    sample = documents.select("doc_id", "text").where("text IS NOT NULL").join(F.broadcast(ids.distinct()), "doc_id", "left_semi").orderBy("doc_id", "text")
     rng = random.Random(seed)
     prose = [x for r in sample.toLocalIterator() for x in r["text"].split("\n") if x]
     known = {w for ts in TEMPLATES.values() for t in ts for w in words(t)}

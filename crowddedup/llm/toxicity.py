@@ -38,6 +38,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from crowddedup.llm.arrow_text import text_slices
+from crowddedup.llm.sampling import smallest_hashes
 
 WORD = re.compile(r"[^\W\d_]+")
 FOLDS = 3
@@ -77,10 +78,6 @@ def _sigmoid(x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(x, -40, 40)))
 
 
-def _chosen(ids: DataFrame, bound: int) -> DataFrame:
-    return ids.orderBy(F.xxhash64("doc_id"), "doc_id").limit(bound)
-
-
 def training_rows(documents: DataFrame, labels: DataFrame, max_positive: int, max_unlabelled: int, max_clean: int) -> tuple[DataFrame, float]:
     """(kind, text) of the fitted sample, and the class prior. Only ids are sorted and joined at large."""
     known = labels.where(F.col("doc_id").isNotNull() & F.col("toxic").isNotNull() & ~held_out(F.col("doc_id")))
@@ -90,9 +87,9 @@ def training_rows(documents: DataFrame, labels: DataFrame, max_positive: int, ma
     ids = documents.select("doc_id").where(F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     labelled = ids.join(known, "doc_id")
     picked = (
-        _chosen(labelled.where("toxic = 1").select("doc_id").distinct(), max_positive).withColumn("kind", F.lit("P"))
-        .unionByName(_chosen(labelled.where("toxic = 0").select("doc_id").distinct(), max_clean).withColumn("kind", F.lit("N")))
-        .unionByName(_chosen(ids.distinct(), max_unlabelled).withColumn("kind", F.lit("U")))
+        smallest_hashes(labelled.where("toxic = 1").select("doc_id").distinct(), "doc_id", max_positive).withColumn("kind", F.lit("P"))
+        .unionByName(smallest_hashes(labelled.where("toxic = 0").select("doc_id").distinct(), "doc_id", max_clean).withColumn("kind", F.lit("N")))
+        .unionByName(smallest_hashes(ids.distinct(), "doc_id", max_unlabelled).withColumn("kind", F.lit("U")))
     )
     # at most max_positive + max_unlabelled + max_clean ids
     return documents.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("kind", "text"), prior
