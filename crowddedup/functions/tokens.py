@@ -36,5 +36,5 @@ def field_tokens(split: list[Column], whole: list[Column]) -> Column:
 
 
 def strip_html(html: Column) -> Column:
-    bare = F.regexp_replace(html, r"(?is)<(script|style)\b.*?</\1\s*>", " ")
+    bare = F.regexp_replace(html, r"(?is)<(?:script|style)\b.*?</(?:script|style)\s*>", " ")
     return F.trim(F.regexp_replace(F.regexp_replace(bare, r"<[^>]*>", " "), r"\s+", " "))

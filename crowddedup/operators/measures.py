@@ -111,3 +111,10 @@ def best_partition(items: list, score: dict) -> tuple[float, list]:
     if len(items) > 8:
         raise ValueError("exhaustive search is for at most 8 records")
     return min(((partition_cost(p, score, items), sorted(sorted(b) for b in p)) for p in partitions(sorted(items))), key=lambda x: x[0])
+
+
+def approx_ratio(blocks, score: dict, items: list) -> float:
+    """A partition's disagreement over the least one, for at most 8 items; 1 if both are 0."""
+    best, _ = best_partition(items, score)
+    own = partition_cost(blocks, score, items)
+    return own / best if best > 0 else (1.0 if own <= 1e-12 else float("inf"))

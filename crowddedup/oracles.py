@@ -113,6 +113,13 @@ SELECT item_id, len(list_distinct(list_transform(range(1, length(low) - 1), lamb
     "candidates_token_join_part": f"WITH {_PART}, {_cand('part_rec')} SELECT a, b, round(f, 6) AS f FROM cand",
     "candidates_tau_sweep": f"WITH {_PART}, {_cand('part_rec', 0.0)} SELECT tau::DOUBLE AS tau, count(*) FILTER (f > tau) AS n FROM cand, (VALUES (0.0), (0.3), (0.5), (0.8)) t(tau) GROUP BY tau",
     "candidate_degree_distribution": f"WITH {_PART}, {_cand('part_rec')}, d AS (SELECT rid, count(*) AS degree FROM (SELECT a AS rid FROM cand UNION ALL SELECT b FROM cand) GROUP BY rid) SELECT degree, count(*) AS n FROM d GROUP BY degree",
+    "candidates_pages": rf"""WITH page_rec AS (SELECT page_id AS rid, list_distinct(regexp_extract_all(lower(regexp_replace(regexp_replace(html, '(?is)<(?:script|style)\b.*?</(?:script|style)\s*>', ' ', 'g'), '<[^>]*>', ' ', 'g')), '[\p{{L}}\p{{N}}]+')) AS tokens FROM pages),
+{_cand('page_rec', 0.5)} SELECT a, b, round(f, 6) AS f FROM cand""",
+    "candidates_conversations": rf"""WITH turn_rec AS (SELECT conv_id * 1000 + turn AS rid, list_distinct(regexp_extract_all(lower(text), '[\p{{L}}\p{{N}}]+')) AS tokens FROM conversations),
+{_cand('turn_rec', 0.25)} SELECT a, b, round(f, 6) AS f FROM cand""",
+    "candidates_from_scores": f"WITH {_PART}, {_cand('part_rec')} SELECT a, b, round(f, 6) AS f FROM cand WHERE f > 0.5",
+    "ask_all_pairs_cost": f"""SELECT * FROM (WITH {_PART}, {_cand('part_rec')} SELECT 'dense' AS workload, (SELECT count(*) * (count(*) - 1) // 2 FROM part_rec) AS all_pairs, (SELECT count(*) FROM cand) AS candidates)
+UNION ALL SELECT * FROM (WITH {_DOC}, {_cand('doc_rec')} SELECT 'sparse', (SELECT count(*) * (count(*) - 1) // 2 FROM doc_rec), (SELECT count(*) FROM cand))""",
     "sim_dice": _metric("2 * c / (na + nb)"),
     "sim_overlap": _metric("c / least(na, nb)"),
     "sim_set_cosine": _metric("c / sqrt(na::DOUBLE * nb)"),

@@ -9,11 +9,9 @@ from pyspark.sql import functions as F
 
 from crowddedup import experiments, workloads
 from crowddedup.crowd import tasks
-from crowddedup.crowd.answers import ReplayCrowd, SimulatedCrowd, aggregate, positive
-from crowddedup.crowd.ledger import Ledger
+from crowddedup.crowd.answers import ReplayCrowd, aggregate, positive
 from crowddedup.functions import similarity, sql_surface, tokens
-from crowddedup.operators import baselines, consolidate, histogram, local, measures, pivot, pruning, refine
-from crowddedup.operators.graph import components
+from crowddedup.operators import baselines, consolidate, histogram, measures, pivot, pruning, refine
 from crowddedup.pipeline import dedup_three_phase
 from crowddedup.plans.scratch import materialise
 from crowddedup.sources.records import read_table
@@ -196,6 +194,24 @@ def topk_similar_documents(spark, sf_dir):
     return _rounded(best.select("rid", F.posexplode("best").alias("place", "r")).select("rid", (F.col("place") + 1).alias("place"), "r.other", "r.f"))
 
 
+@query
+def candidates_pages(spark, sf_dir):
+    return _rounded(pruning.candidates(workloads.page_records(spark, sf_dir), 0.5))
+
+
+@query
+def candidates_conversations(spark, sf_dir):
+    return _rounded(pruning.candidates(workloads.conversation_records(spark, sf_dir), 0.25))
+
+
+@query
+def candidates_from_scores(spark, sf_dir):
+    """Scores of another system, in any direction and repeated, as candidates."""
+    c = workload(spark, sf_dir, "dense").candidates
+    told = c.unionByName(c.select(F.col("b").alias("a"), F.col("a").alias("b"), (F.col("f") / 2).alias("f")))
+    return _rounded(pruning.from_scores(told, 0.5))
+
+
 # ---------------------------------------------------------------- crowd
 
 
@@ -491,6 +507,18 @@ def ask_all_sorted_neighbourhood_documents(spark, sf_dir):
     return baselines.ask_all(w.records, w.candidates, ReplayCrowd(answered(spark, sf_dir, "sparse")), "sorted_neighbourhood", near=near)[0]
 
 
+@query
+def ask_all_pairs_cost(spark, sf_dir):
+    """What asking every pair would cost, against asking the candidates."""
+    out = None
+    for name in ("dense", "sparse"):
+        w = workload(spark, sf_dir, name)
+        n = w.records.agg(F.count("*").alias("n")).crossJoin(w.candidates.agg(F.count("*").alias("candidates")))
+        one = n.select(F.lit(name).alias("workload"), (F.col("n") * (F.col("n") - 1) / 2).cast("bigint").alias("all_pairs"), "candidates")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query
 def machine_only_closure(spark, sf_dir):
     w = workload(spark, sf_dir, "dense")

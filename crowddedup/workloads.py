@@ -44,6 +44,17 @@ def document_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return RecordSource("doc_id", ("text",)).records(read_table(spark, f"{sf_dir}/documents.parquet"))
 
 
+def page_records(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pages by their text without markup."""
+    return RecordSource("page_id", ("html",), html=True).records(read_table(spark, f"{sf_dir}/pages.parquet"))
+
+
+def conversation_records(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Turns of conversations, numbered conversation * 1000 + turn."""
+    turns = read_table(spark, f"{sf_dir}/conversations.parquet").withColumn("id", F.col("conv_id") * 1000 + F.col("turn"))
+    return RecordSource("id", ("text",)).records(turns)
+
+
 def dense(spark: SparkSession, sf_dir: str, max_key: int = 320) -> Workload:
     """Parts below a key; parts of one name are one entity, brand and type tokens mislead."""
     records = materialise(part_records(spark, sf_dir, max_key), "records")
