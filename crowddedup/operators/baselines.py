@@ -6,12 +6,13 @@ sense on one machine are in :mod:`crowddedup.operators.local`.
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from crowddedup.crowd.answers import positive
 from crowddedup.crowd.ledger import Ledger
-from crowddedup.operators import histogram
+from crowddedup.operators import histogram, local
 from crowddedup.operators.graph import components
 from crowddedup.operators.pivot import greedy_pivots, permutation, ranked_edges
 from crowddedup.operators.refine import free_phase, pair_view, smallest_names
@@ -84,9 +85,32 @@ def transitive_by_score(records: DataFrame, cand: DataFrame, crowd) -> tuple[Dat
         wave = _forest(left)
         left = left.drop("ca", "cb")
         ledger.ask(wave)
-        # answers that an earlier yes and no of the same wave contradict are settled in score order
-        yes = ledger.asked.where(positive()).select("a", "b")
-        label = closure(records, yes)
+        label = _settled(records, ledger.asked)
+
+
+def _settled(records: DataFrame, asked: DataFrame) -> DataFrame:
+    """Clusters by the yes answers; where a no contradicts them, the answers count in the order they came.
+
+    Only components with a contradiction go through a task of their own.
+    """
+    label = materialise(closure(records, asked.where(positive()).select("a", "b")), "labels")
+    inside = _named(asked.withColumn("yes", positive()), label).where("ca = cb")
+    bad = inside.where(~F.col("yes")).select("ca").distinct()
+    rows = materialise(inside.join(bad, "ca", "left_semi").select(F.col("ca").alias("block"), "a", "b", "f", "yes", "batch_no"), "contradictions")
+    if rows.isEmpty():
+        return label
+
+    def settle(pdf: pd.DataFrame) -> pd.DataFrame:
+        known = local.Deductions()
+        order = pdf.assign(down=-pdf["f"]).sort_values(["batch_no", "down", "a", "b"])
+        for a, b, yes in zip(order["a"].tolist(), order["b"].tolist(), order["yes"].tolist(), strict=True):
+            if known.follows((a, b)) is None:
+                known.learn((a, b), yes)
+        ids = sorted({*pdf["a"].tolist(), *pdf["b"].tolist()})
+        return pd.DataFrame({"rid": ids, "new": [known.sets.find(v) for v in ids]})
+
+    fixed = rows.groupBy("block").applyInPandas(settle, "rid bigint, new bigint")
+    return label.join(fixed, "rid", "left").select("rid", F.coalesce("new", "cid").alias("cid"))
 
 
 def _named(pairs: DataFrame, label: DataFrame) -> DataFrame:

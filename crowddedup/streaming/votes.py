@@ -98,7 +98,7 @@ def late_votes(votes: DataFrame, lateness_s: int = 3600, block_rows: int = 1_000
     before = Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
     tops = rows.groupBy("block").agg(F.max("answered_at").alias("top")).select("block", F.max("top").over(before).alias("earlier"))
     local = Window.partitionBy("block").orderBy("event_id").rowsBetween(Window.unboundedPreceding, 0)
-    rows = rows.join(F.broadcast(tops), "block").withColumn("newest", F.greatest("earlier", F.max("answered_at").over(local)))
+    rows = rows.join(tops, "block").withColumn("newest", F.greatest("earlier", F.max("answered_at").over(local)))
     return rows.where(F.unix_timestamp("newest") - F.unix_timestamp("answered_at") > lateness_s).select("event_id", "worker", "pair", "answered_at")
 
 

@@ -78,6 +78,15 @@ def test_transitive_waves_and_closed_form(spark):
     assert as_dict(clusters) == want and {(r.a, r.b) for r in ledger.asked.collect()} == book.asked.keys()
 
 
+@pytest.mark.parametrize("seed", [4, 6])
+def test_transitive_waves_with_contradicting_answers(spark, seed):
+    f, fc, _, records, cand, told, _ = made(spark, seed)
+    book = local.Book(f, fc)
+    want = local.transitive_by_score(list(range(14)), book)
+    clusters, ledger = baselines.transitive_by_score(records, cand, ReplayCrowd(told))
+    assert as_dict(clusters) == want and {(r.a, r.b) for r in ledger.asked.collect()} == book.asked.keys()
+
+
 def test_empty_and_single_inputs(spark):
     records = spark.createDataFrame([(5,), (6,)], "rid bigint")
     none = spark.createDataFrame([], "a bigint, b bigint, f double")
