@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from crowddedup.llm.arrow_text import text_slices
+from crowddedup.llm.arrow_text import small_batches, text_slices
 from crowddedup.llm.sampling import frequent, smallest_hashes
 from crowddedup.plans.scratch import materialise
 
@@ -339,7 +339,7 @@ def likelihoods(encoded: DataFrame, model: Model) -> DataFrame:
             for b in batch.column("symbols"):
                 texts.append(np.frombuffer(b.as_buffer(), np.int32))
                 n += len(texts[-1])
-            if n > 4_000_000:
+            if n > 2_000_000:
                 yield done()
                 held, texts, n = [], [], 0
         if held:
@@ -352,10 +352,11 @@ def likelihoods(encoded: DataFrame, model: Model) -> DataFrame:
 def score(documents: DataFrame, how: HmmSettings = HmmSettings()) -> DataFrame:
     """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` of every row."""
     rows = documents.select("doc_id", "text").withColumn("row", F.monotonically_increasing_id()).withColumn("held_out", held_out(F.col("doc_id")))
-    counts = materialise(token_counts(rows.where("NOT held_out")), "token-counts")
-    words = build_vocabulary(counts, how)
-    encoded = materialise(encode(rows, words), "encoded")
-    model = train(encoded, words, how)
+    with small_batches(documents.sparkSession, 1000):
+        counts = materialise(token_counts(rows.where("NOT held_out")), "token-counts")
+        words = build_vocabulary(counts, how)
+        encoded = materialise(encode(rows, words), "encoded")
+        model = train(encoded, words, how)
     rare = encoded.select("row", F.explode("rare").alias("token")).join(counts, "token", "left")
     log = F.log10(F.coalesce("n", F.lit(0)) + F.lit(ADD))
     rare = rare.groupBy("row").agg(F.sum(log).alias("rare_log"), F.count("n").alias("rare_known"))
