@@ -160,6 +160,7 @@ UNION ALL SELECT f.eps, 'first_break', max(f.k), max(f.rank) FROM fits f JOIN st
     "pivot_sequential_part": f"{_PART_SEQ} SELECT rid, cid FROM clusters",
     "pivot_adaptive_documents": f"{_DOC_SEQ} SELECT rid, cid FROM clusters",
     "pivot_adaptive_part": f"{_PART_SEQ} SELECT rid, cid FROM clusters",
+    "pivot_sequential_in_one_task": f"{_PART_SEQ} SELECT rid, min(rid) OVER (PARTITION BY cid) AS cid FROM clusters",
     "pivot_one_batch_documents": f"{_DOC_SEQ} SELECT rid, cid FROM clusters",
     "pivot_sequential_asked": f"{_PART_SEQ} SELECT e.a, e.b FROM edges e JOIN placed p ON p.r = e.lo JOIN placed q ON q.r = e.hi WHERE p.c = e.lo AND q.c >= e.lo",
     "machine_cost_lambda": f"{_PART_SEQ} SELECT round({_PAIR_COST.format(s='f')}, 6) AS cost",

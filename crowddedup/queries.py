@@ -543,6 +543,52 @@ def pivot_best_of_documents(spark, sf_dir):
     return baselines.pivot_best_of(w.records, w.candidates, 3)
 
 
+@query
+def transitive_by_score_serial_documents(spark, sf_dir):
+    return experiments.clusters_of(workload(spark, sf_dir, "sparse"), "transitive_serial")
+
+
+@query
+def transitive_by_node_documents(spark, sf_dir):
+    return experiments.clusters_of(workload(spark, sf_dir, "sparse"), "transitive_by_node")
+
+
+@query
+def best_element_move_part(spark, sf_dir):
+    return experiments.clusters_of(workload(spark, sf_dir, "dense"), "best_element_move")
+
+
+@query
+def machine_parallel_pivot_part(spark, sf_dir):
+    return experiments.clusters_of(workload(spark, sf_dir, "dense"), "machine_parallel_pivot")
+
+
+@query
+def sampled_generalisation_documents(spark, sf_dir):
+    return experiments.clusters_of(workload(spark, sf_dir, "sparse"), "sampled_generalisation")
+
+
+@query
+def refine_sequential_part(spark, sf_dir):
+    return experiments.clusters_of(workload(spark, sf_dir, "dense"), "main_sequential_refine")
+
+
+@query
+def refine_batched_part(spark, sf_dir):
+    return experiments.clusters_of(workload(spark, sf_dir, "dense"), "main")
+
+
+@query
+def pivot_sequential_in_one_task(spark, sf_dir):
+    return experiments.clusters_of(workload(spark, sf_dir, "dense"), "pivot_sequential")
+
+
+@query
+def dedup_history(spark, sf_dir):
+    w = workload(spark, sf_dir, "sparse")
+    return _rounded(dedup_three_phase(w.records, ReplayCrowd(answered(spark, sf_dir, "sparse")), cand=w.candidates).history_table())
+
+
 @query
 def method_comparison(spark, sf_dir):
     """The flagship: every method on the dense workload, same answers for all, means over seeds."""
