@@ -43,9 +43,9 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every document with its size, its source's size and target, and the copies and words taken."""
-    mixed = mixing.mix(docs)
-    return mixed.select(*docs.columns, "size", "source_size", F.round("target", 6).alias("target"), "copies", (F.col("copies") * F.col("size")).alias("taken"))
+    """The mixed corpus, one row per copy: the copy's number, the document's size, its source's size and target, and the copies and words taken of it."""
+    mixed = mixing.emit(mixing.mix(docs))
+    return mixed.select(*docs.columns, "copy", "size", "source_size", F.round("target", 6).alias("target"), "copies", (F.col("copies") * F.col("size")).alias("taken"))
 
 
 STAGES = [

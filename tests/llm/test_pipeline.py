@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections import Counter
+
 from conftest import CORRECT, SMALL
 from pyspark.sql import functions as F
 
@@ -32,6 +34,21 @@ def test_stages_keep_columns_and_take_effect(spark, tmp_path):
     assert before.count() == after.count() and after.where("taken > 2 * size").count() == 0
 
 
+def test_last_stage_emits_the_copies_that_the_targets_ask_for(spark):
+    """Three sources of 4,000 words: weights 5, 2, 1 and the cap give rates of 2, 5/3 and 5/6."""
+    docs = spark.range(1200).select(F.col("id").alias("doc_id"), F.lit("w " * 10).alias("text"), F.element_at(F.array(*map(F.lit, "abc")), (F.col("id") % 3 + 1).cast("int")).alias("source"))
+    out = corpus_pipeline.mix_sources(spark, docs, SMALL).collect()
+    words, copies = Counter(), Counter((r.source, r.doc_id) for r in out)
+    for r in out:
+        words[r.source] += r.size
+        assert 1 <= r.copy <= r.copies == copies[r.source, r.doc_id] and r.taken == r.copies * r.size
+    assert len({(r.doc_id, r.copy) for r in out}) == len(out)
+    target = {r.source: r.target for r in out}
+    assert target == {"a": 8000, "b": 6666.666667, "c": 3333.333333} and words["a"] == 8000
+    assert all(abs(words[s] - target[s]) < 400 for s in "bc")
+    assert 0 < sum(s == "c" for s, _ in copies) < 400
+
+
 def test_run_returns_the_last_stage(spark):
     rows = corpus_pipeline.run(spark, CORRECT)
     assert [n for n, _ in corpus_pipeline.STAGES] == ["toxicity", "line_dedup", "near_duplicates", "decontamination", "mixing"]
