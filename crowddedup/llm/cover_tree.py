@@ -63,7 +63,7 @@ def _node(points: np.ndarray, rows: np.ndarray, centre: int, away: np.ndarray |
     radius = float(away.max()) if len(rows) else 0.0
     at = points[centre]
     node = Node(at, radius * (1 + 1e-9), float(np.sqrt(at @ at)), None)
-    if len(rows) <= leaf or radius == 0:
+    if len(rows) <= leaf or radius == 0 or radius == np.inf:  # squares that overflow tell no distances
         node.rows = rows
         return node
     # greedy cover: the point farthest from all centres becomes the next one, until all are within half
@@ -113,7 +113,8 @@ class Group:
     @staticmethod
     def _bound(q: Node, c: Node) -> float:
         b = float(q.centre @ c.centre) + q.radius * c.norm + c.radius * q.norm + q.radius * c.radius
-        return b + abs(b) * 1e-9 + 1e-6
+        # an infinite radius times a zero norm or radius bounds nothing
+        return np.inf if np.isnan(b) else b + abs(b) * 1e-9 + 1e-6
 
     def _floor(self, q: Node) -> float:
         """The worst k-th score among the node's queries."""
@@ -124,7 +125,7 @@ class Group:
     def _score(self, mine: np.ndarray, theirs: np.ndarray, ids: np.ndarray, points: np.ndarray, exact) -> None:
         scores = self.points[mine] @ points[theirs].T if exact is None else exact(mine, theirs)
         for i, row in zip(mine, scores, strict=True):
-            for j in np.flatnonzero(row >= self.worst[i]):
+            for j in np.flatnonzero(row >= float(self.worst[i])):
                 other = int(ids[theirs[j]])
                 if other == self.ids[i]:
                     continue
@@ -134,7 +135,7 @@ class Group:
                 elif entry > kept[0]:
                     heapq.heapreplace(kept, entry)
                 if len(kept) == self.k:
-                    self.worst[i] = kept[0][0]
+                    self.worst[i] = _not_above(kept[0][0])
 
 
 def integer_rows(column: pa.Array, scale: float) -> tuple[np.ndarray, list[np.ndarray]]:
@@ -220,6 +221,15 @@ def _groups(queries: DataFrame, scale: float, group_rows: int) -> Iterator[tuple
         yield np.array(ids, np.int64), held
 
 
+def _not_above(score: int) -> float:
+    """The largest double that is at most ``score``."""
+    try:
+        near = float(score)
+    except OverflowError:
+        return -np.inf if score < 0 else float(np.finfo(np.float64).max)
+    return near if near <= score else float(np.nextafter(near, -np.inf))
+
+
 def _one_leaf(points: np.ndarray) -> Node:
     return Node(np.zeros(points.shape[1]), np.inf, 0.0, np.arange(len(points)))
 

@@ -246,6 +246,34 @@ def test_search_beyond_exact_doubles(spark):
     assert got == [(i, sum(a * b for a, b in zip(whole[0], whole[i], strict=True))) for i in (2, 1, 3)]
 
 
+def test_search_with_one_large_component_among_many_queries(spark):
+    rng = random.Random(3)
+    rows = [(i, [round(rng.uniform(-2, 2), 1) for _ in range(3)]) for i in range(240)]
+    for i in range(40, 60):
+        rows[i] = (i, [1.5, -0.5, 1.0])
+    rows[20], rows[22], rows[10] = (20, [0.0] * 3), (22, [0.0] * 3), (10, [1e10, 0.3, -0.7])
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    whole = {i: [int(np.floor(1024 * x)) for x in v] for i, v in rows}
+    got: dict = {}
+    for r in cover_tree.top_k(df, F.col("id") % 2 == 0, block_rows=64).collect():
+        got.setdefault(r.query_id, []).append((r["rank"], r.score, r.vec_id))
+    for q in range(0, 240, 2):
+        every = sorted((-sum(a * b for a, b in zip(whole[q], v, strict=True)), i) for i, v in whole.items() if i != q)[:10]
+        assert sorted(got.get(q, [])) == [(k, -s, i) for k, (s, i) in enumerate(every, 1)]
+
+
+def test_search_whose_squares_overflow():
+    points = np.zeros((100, 2))
+    points[:, 0] = np.arange(100)
+    points[7] = 1e200
+    group = cover_tree.Group(np.arange(100), points, 3)
+    group.search(np.arange(100, 200), points, cover_tree._one_leaf(points), cover_tree._in_integers(points, points))
+    whole = [[int(x) for x in p] for p in points.tolist()]
+    for q, kept in zip(whole, group.best, strict=True):
+        every = sorted(((sum(a * b for a, b in zip(q, w, strict=True)), -100 - i) for i, w in enumerate(whole)), reverse=True)[:3]
+        assert sorted(kept, reverse=True) == every
+
+
 # ---------------------------------------------------------------- near duplicates
 
 
