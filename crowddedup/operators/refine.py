@@ -84,9 +84,41 @@ def free_phase(clusters: DataFrame, pairs: DataFrame, blocks: DataFrame, max_blo
     """Operations that ask nothing, best first, until none gains.
 
     No operation crosses a component of the candidate graph, so the order within a component decides:
-    every component (``blocks``: rid, block) is one task's state machine. Components above
-    ``max_block_rows`` edges take rounds of the best operation on each cluster instead.
+    every component (``blocks``: rid, block) is one task's state machine. With components above
+    ``max_block_rows`` edges, records are dealt anew to the smaller blocks of ``_free_blocks``; those
+    still above it take rounds, each applying the best operation of every such block. The order is the
+    same at any size.
     """
+    out, large = _settled(clusters, pairs, blocks, max_block_rows)
+    if large.isEmpty():
+        return out
+    clusters = materialise(smallest_names(clusters), "clusters")
+    blocks = materialise(_free_blocks(clusters, pairs), "blocks")
+    ends = [blocks.select(F.col("rid").alias(c), F.col("block").alias(f"block_{c}")) for c in "ab"]
+    inside = pairs.join(ends[0], "a").join(ends[1], "b").where("block_a = block_b").select(*pairs.columns)
+    inside = materialise(inside, "pairs")
+    out, large = _settled(clusters, inside, blocks, max_block_rows)
+    if large.isEmpty():
+        return out
+    out, large = materialise(out, "clusters"), materialise(blocks.join(large, "block", "left_semi").select("rid", "block"), "blocks")
+    of_large = inside.join(large.select(F.col("rid").alias("a")), "a", "left_semi")
+    done = _free_rounds(out.join(large, "rid", "left_semi"), of_large, large)
+    return out.join(large, "rid", "left_anti").unionByName(done)
+
+
+def _free_blocks(clusters: DataFrame, pairs: DataFrame) -> DataFrame:
+    """``rid, block``: the records that free operations can bring together.
+
+    A free merge gains only across a known pair with a yes, and a split stays in its cluster, so no
+    operation crosses a component of these pairs and the present clusters, named by a record of theirs.
+    """
+    together = clusters.where("rid <> cid").select(F.col("rid").alias("a"), F.col("cid").alias("b"))
+    label = components(pairs.where("fc > 0").select("a", "b").unionByName(together)).withColumnRenamed("cid", "block")
+    return clusters.select("rid").join(label, "rid", "left").select("rid", F.coalesce("block", "rid").alias("block"))
+
+
+def _settled(clusters: DataFrame, pairs: DataFrame, blocks: DataFrame, max_block_rows: int) -> tuple[DataFrame, DataFrame]:
+    """The clusters after the free operations of all blocks up to ``max_block_rows`` edges, and the blocks above."""
     edge_block = blocks.select(F.col("rid").alias("a"), "block")
     edges = pairs.select("a", "b", "f", "fc").join(edge_block, "a")
     size = edges.groupBy("block").agg(F.count("*").alias("n"), F.count("fc").alias("known"))
@@ -107,16 +139,17 @@ def free_phase(clusters: DataFrame, pairs: DataFrame, blocks: DataFrame, max_blo
         return pd.DataFrame({"rid": list(r.cid.keys()), "cid": list(r.cid.values())})
 
     done = rows.groupBy("block").applyInPandas(settle, "rid bigint, cid bigint")
-    out = clusters.join(done.withColumnRenamed("cid", "new"), "rid", "left").select("rid", F.coalesce("new", "cid").alias("cid"))
-    if large.isEmpty():
-        return out
-    return _free_rounds(materialise(out, "clusters"), pairs)
+    return clusters.join(done.withColumnRenamed("cid", "new"), "rid", "left").select("rid", F.coalesce("new", "cid").alias("cid")), large
 
 
-def _free_rounds(clusters: DataFrame, pairs: DataFrame) -> DataFrame:
+def _free_rounds(clusters: DataFrame, pairs: DataFrame, blocks: DataFrame) -> DataFrame:
+    """The best operation of every block, estimated anew after each, until none gains."""
+    of_cluster = blocks.select(F.col("rid").alias("c1"), "block")
     while True:
-        ops = all_ops(clusters, pairs).where((F.col("cost") == 0) & (F.col("est_benefit") > EPS)).withColumn("ratio", F.round("est_benefit", 9))
-        chosen = materialise(independent(ops), "operations")
+        ops = all_ops(clusters, pairs).where((F.col("cost") == 0) & (F.col("est_benefit") > EPS))
+        first = F.struct((-F.round("est_benefit", 9)).alias("down"), "op_id", "kind", "rid", "c1", "c2")
+        best = ops.join(of_cluster, "c1").groupBy("block").agg(F.min(first).alias("o"))
+        chosen = materialise(best.select("o.*"), "operations")
         if chosen.isEmpty():
             return clusters
         clusters = materialise(apply_ops(clusters, chosen), "clusters")

@@ -67,6 +67,26 @@ def test_operations_match_the_local_form(spark):
     assert as_dict(done) == r.cid
 
 
+@pytest.mark.parametrize("max_block_rows", [0, 25, 200_000])
+def test_free_operations_come_best_first_at_every_size(spark, max_block_rows):
+    """Seeds 3 and 5 as two components, on which a whole set of independent operations a round gives other clusters."""
+    f, fc = {}, {}
+    for start, seed in ((0, 3), (14, 5)):
+        some, told, *_ = made(spark, seed)
+        f |= {(a + start, b + start): s for (a, b), s in some.items()}
+        fc |= {(a + start, b + start): y for (a, b), y in told.items()}
+    known = sorted(f)[:-4]
+    book = local.Book(f, fc)
+    book.ask(known)
+    r = local.Refiner({v: v for v in range(28)}, book)
+    r.free()
+    pairs = spark.createDataFrame([(*p, s, fc[p][0] / 3 if p in known else None) for p, s in f.items()], "a bigint, b bigint, f double, fc double")
+    pairs = pairs.withColumn("est", F.coalesce("fc", "f"))
+    clusters = spark.createDataFrame([(v, v) for v in range(28)], "rid bigint, cid bigint")
+    blocks = graph.components(pairs).withColumnRenamed("cid", "block")
+    assert as_dict(refine.free_phase(clusters, pairs, blocks, max_block_rows)) == r.cid
+
+
 def test_transitive_waves_and_closed_form(spark):
     f, _, order, records, cand, _, ranks = made(spark, 3)
     truth = {v: v % 4 for v in range(14)}
