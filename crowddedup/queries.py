@@ -533,8 +533,12 @@ def machine_only_pivot(spark, sf_dir):
 
 @query
 def budgeted_rescoring_documents(spark, sf_dir):
+    """As many questions as the main method asks on the same workload."""
     w = workload(spark, sf_dir, "sparse")
-    return baselines.budgeted_rescoring(w.records, w.candidates, ReplayCrowd(answered(spark, sf_dir, "sparse")), 150, 75)[0]
+    crowd = ReplayCrowd(answered(spark, sf_dir, "sparse"))
+    main = dedup_three_phase(w.records, crowd, cand=w.candidates).ledger
+    limit = main.asked.count() if main.batches else 0
+    return baselines.budgeted_rescoring(w.records, w.candidates, crowd, limit, 75)[0]
 
 
 @query
