@@ -14,8 +14,9 @@ Items are held in blocks of at most ``block_chars`` characters, and one block is
 the documents are not shuffled.
 
 Defined cases: null and empty texts have no match; items without a letter or digit and null items
-match nothing; repeated items each match; a null ``item_id`` is reported as null; an empty table gives
-an empty result; further columns pass through.
+match nothing, nor do items of fewer than ``min_chars`` compared characters; repeated items each match; a
+null ``item_id`` is reported as null; an empty table gives an empty result; further columns pass through,
+and one named ``matches`` comes back as ``matches_in``.
 """
 
 from __future__ import annotations
@@ -32,6 +33,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from crowddedup.llm.arrow_text import text_slices
+from crowddedup.llm.columns import by_position, with_added
 
 MATCH = "array<struct<item_id:bigint,start:bigint,stop:bigint,distance:int>>"
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -236,11 +238,15 @@ class Matcher:
         return {"item_id": self.ids[i], "start": int(places[start + at]), "stop": int(places[start + end - 1]) + 1, "distance": distance}
 
 
-def _blocks(benchmark: DataFrame, block_chars: int) -> Iterator[list[tuple[int | None, np.ndarray]]]:
+#: Least length, in compared characters, of an item that the queries look for: a few letters stand in any text.
+ITEM_CHARS = 16
+
+
+def _blocks(benchmark: DataFrame, block_chars: int, min_chars: int) -> Iterator[list[tuple[int | None, np.ndarray]]]:
     block, held = [], 0
     for row in benchmark.select("item_id", "text").toLocalIterator():
         codes, _ = normalised(row["text"] or "")
-        if len(codes):
+        if len(codes) >= max(1, min_chars):
             if block and held + len(codes) > block_chars:
                 yield block
                 block, held = [], 0
@@ -249,12 +255,13 @@ def _blocks(benchmark: DataFrame, block_chars: int) -> Iterator[list[tuple[int |
     yield block
 
 
-def find_matches(documents: DataFrame, benchmark: DataFrame, error_rate: float = 0.1, max_q: int = 8, block_chars: int = 2_000_000) -> DataFrame:
+def find_matches(documents: DataFrame, benchmark: DataFrame, error_rate: float = 0.1, max_q: int = 8, block_chars: int = 2_000_000, min_chars: int = 1) -> DataFrame:
     """The documents with ``matches``: item, span of the text and edits of every occurrence."""
-    spark, names = documents.sparkSession, documents.columns
-    out = documents.withColumn("matches", F.array().cast(MATCH))
-    schema = T.StructType([*documents.schema.fields, T.StructField("matches", out.schema["matches"].dataType)])
-    for block in _blocks(benchmark, block_chars):
+    inner, at = by_position(documents)
+    spark, names, text = documents.sparkSession, inner.columns, at["text"]
+    out = inner.withColumn("matches", F.array().cast(MATCH))
+    schema = T.StructType([*inner.schema.fields, T.StructField("matches", out.schema["matches"].dataType)])
+    for block in _blocks(benchmark, block_chars, min_chars):
         if not block:
             continue
         shared = spark.sparkContext.broadcast((block, error_rate, max_q))
@@ -262,13 +269,13 @@ def find_matches(documents: DataFrame, benchmark: DataFrame, error_rate: float =
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             matcher = Matcher(*shared.value)
             for batch in batches:
-                for part in text_slices(batch):
+                for part in text_slices(batch, text):
                     before = part.column("matches").to_pylist()
-                    got = [b + m for b, m in zip(before, matcher.match_all(part.column("text").to_pylist()), strict=True)]
+                    got = [b + m for b, m in zip(before, matcher.match_all(part.column(text).to_pylist()), strict=True)]
                     yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(got, _MATCH_ARROW)], names=[*names, "matches"])
 
         out = out.mapInArrow(run, schema)
-    return out
+    return with_added(out, documents.columns, {"matches": F.col("matches")})
 
 
 _MATCH_ARROW = pa.list_(pa.struct([("item_id", pa.int64()), ("start", pa.int64()), ("stop", pa.int64()), ("distance", pa.int32())]))

@@ -12,10 +12,14 @@ without a shuffle or a sort. A batch of documents
 
 Batches are ranges of ascending ``doc_id``, so an owner found in a run is always the smaller document.
 
+A line is carried as the place in its text, so the documents are read once more to drop the lines, and
+no line is hashed twice. The runs and all working tables are deleted before the call returns.
+
 Defined cases: null and empty texts are one empty line; keys under ``min_chars`` code points are never
 dropped; a key repeated only within one document stays; repeated rows of one ``doc_id`` count as one
-document, each returned; a null ``doc_id`` sorts first; an empty table gives an empty result; further
-columns are ignored.
+document, each returned; all rows with a null ``doc_id`` are one document, which sorts first; an empty
+table gives an empty result; further columns pass through, and one that has the name of an added column
+gets ``_in`` at its end.
 """
 
 from __future__ import annotations
@@ -26,7 +30,8 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from crowddedup.plans.scratch import drop_path, fresh_path, materialise
+from crowddedup.llm.columns import by_position, with_added
+from crowddedup.plans.scratch import drop_path, fresh_path
 
 BLANKS = " \t\n\x0b\x0c\r"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -109,6 +114,17 @@ class LineIndex:
         self.spark.sql(f"DROP TABLE {table}")
         drop_path(self.spark, self.paths.pop(table))
 
+    def close(self) -> None:
+        """Drop all runs."""
+        for t in self._tables():
+            self._drop(t)
+        self.levels = []
+
+
+#: Line keys that one batch adds to the index; a table has ``MIN_BATCHES`` batches at least.
+BATCH_KEYS = 200_000_000
+MIN_BATCHES = 4
+
 
 def _batches(documents: DataFrame, n_batches: int) -> list[Column]:
     """Conditions on ``doc`` that split the table into ascending ranges of like size."""
@@ -123,50 +139,63 @@ def _batches(documents: DataFrame, n_batches: int) -> list[Column]:
     return out
 
 
-def dropped_keys(documents: DataFrame, min_chars: int = 10, n_batches: int = 4, fan_in: int = 2) -> DataFrame:
-    """(doc, h1) of every key that its document must give up, built batch by batch.
+def _written(df: DataFrame, label: str, compression: str | None = None) -> tuple[DataFrame, str]:
+    path = fresh_path(df.sparkSession, label)
+    df.write.parquet(path, compression=compression)
+    return df.sparkSession.read.schema(df.schema).parquet(path), path
 
-    ``doc`` is ``doc_id``, or the smallest long for null.
+
+def dropped_lines(documents: DataFrame, min_chars: int = 10, n_batches: int | None = None, fan_in: int = 2) -> tuple[DataFrame, str]:
+    """(doc, text_hash, pos) of every line that its document must give up, and the folder it is written to.
+
+    ``doc`` is ``doc_id``, or the smallest long for null; rows that share an id are told apart by their texts' hashes.
     """
     spark = documents.sparkSession
-    long_keys = F.array_distinct(F.filter(_keys(F.col("text")), lambda k: F.length(k) >= min_chars))
-    held = documents.select(_doc().alias("doc"), F.explode(long_keys).alias("key"))
+    lines = documents.select(_doc().alias("doc"), _text_hash().alias("text_hash"), F.posexplode(_keys(F.col("text"))).alias("pos", "key"))
+    lines = lines.where(F.length("key") >= min_chars)
     # hashes do not compress, and the codec's buffers live outside the heap
-    held = materialise(held.select("doc", _hash(F.col("key")).alias("h1"), _hash(F.col("key"), "second").alias("h2")), "line-keys", "none")
+    held, path = _written(lines.select("doc", "text_hash", "pos", _hash(F.col("key")).alias("h1"), _hash(F.col("key"), "second").alias("h2")), "line-keys", "none")
     index = LineIndex(spark, fan_in)
-    for cond in _batches(documents, n_batches):
+    for cond in _batches(documents, n_batches or max(MIN_BATCHES, -(-held.count() // BATCH_KEYS))):
         own = held.where(cond).groupBy("h1", "h2").agg(F.min("doc").alias("owner"))
         index.add(index.unseen(own))
     lost = held.join(index.owners(), ["h1", "h2"]).where(F.col("owner") < F.col("doc"))
-    return lost.select("doc", "h1")
+    lost, lost_path = _written(lost.select("doc", "text_hash", "pos"), "lost-lines")
+    index.close()
+    drop_path(spark, path)
+    return lost, lost_path
 
 
 def _doc() -> Column:
     return F.coalesce(F.col("doc_id"), F.lit(_NULL_DOC).cast("bigint"))
 
 
-def dedup_lines(documents: DataFrame, min_chars: int = 10, n_batches: int = 4, fan_in: int = 2) -> DataFrame:
+def _text_hash() -> Column:
+    return F.xxhash64(F.coalesce(F.col("text"), F.lit("")))
+
+
+def dedup_lines(documents: DataFrame, min_chars: int = 10, n_batches: int | None = None, fan_in: int = 2) -> DataFrame:
     """The documents' rows with ``kept_text``, ``n_lines`` and ``n_dropped`` added.
 
     Keys of at least ``min_chars`` code points held by two documents or more lose all their lines
-    except in the smallest document; other lines stay, joined by a line feed. Owners are found by the
-    128-bit hash; within one document its first half tells the lost lines.
+    except in the smallest document; other lines stay, joined by a line feed. Keys are told apart by the
+    128-bit hash. ``n_batches`` is by default one for each ``BATCH_KEYS`` line keys, four at least.
     """
-    lost = dropped_keys(documents, min_chars, n_batches, fan_in)
-    per_doc = lost.groupBy("doc").agg(F.collect_set("h1").alias("_lost"))
-    joined = documents.withColumn("_doc", _doc()).join(per_doc.withColumnRenamed("doc", "_doc"), "_doc", "left")
-    keys = F.transform(_keys(F.col("text")), lambda k: F.when(F.length(k) >= min_chars, _hash(k)))
-    pairs = F.arrays_zip(F.col("_lines").alias("line"), keys.alias("hash"))
-    kept = F.transform(F.filter(pairs, lambda p: ~F.coalesce(F.array_contains("_lost", p["hash"]), F.lit(False))), lambda p: p["line"])
-    # a document that loses nothing keeps its text without hashing its lines again
-    parts = joined.withColumn("_lines", _lines(F.col("text")))
-    parts = parts.withColumn("_kept", F.when(F.col("_lost").isNull(), F.col("_lines")).otherwise(kept))
-    return parts.select(
-        *documents.columns,
-        F.array_join("_kept", "\n").alias("kept_text"),
-        F.size("_lines").cast("bigint").alias("n_lines"),
-        (F.size("_lines") - F.size("_kept")).cast("bigint").alias("n_dropped"),
-    )
+    inner, at = by_position(documents)
+    named = inner.withColumn("doc_id", F.col(at["doc_id"])).withColumn("text", F.col(at["text"]))
+    lost, _ = dropped_lines(named.select("doc_id", "text"), min_chars, n_batches, fan_in)
+    per_text = lost.groupBy("doc", "text_hash").agg(F.collect_set("pos").alias("lost"))
+    parts = named.withColumn("doc", _doc()).withColumn("text_hash", _text_hash()).drop("doc_id", "text").join(per_text, ["doc", "text_hash"], "left")
+    parts = parts.withColumn("lines", _lines(F.col(at["text"])))
+    # array_except keeps the order and looks places up by hash
+    places = F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), "lost")
+    parts = parts.withColumn("kept", F.when(F.col("lost").isNull(), F.col("lines")).otherwise(F.transform(places, lambda i: F.get("lines", i))))
+    added = {
+        "kept_text": F.array_join("kept", "\n"),
+        "n_lines": F.size("lines").cast("bigint"),
+        "n_dropped": (F.size("lines") - F.size("kept")).cast("bigint"),
+    }
+    return with_added(parts, documents.columns, added)
 
 
 def digest(deduped: DataFrame) -> DataFrame:

@@ -8,7 +8,8 @@ below the fraction.
 
 Defined cases: null text has size 0; null sources form one source, after all others; sources are
 ordered by code point; sources without words have target 0 and rate 0; repeated rows are documents of
-their own with the same draw; an empty table gives an empty result; further columns pass through.
+their own with the same draw; an empty table gives an empty result; further columns pass through, and one
+that has the name of an added column gets ``_in`` at its end.
 Only one row per source is joined back, and no source's rows meet in one task.
 """
 
@@ -17,6 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from crowddedup.llm.columns import by_position, quoted, with_added
 from crowddedup.plans.ranking import row_numbers
 from crowddedup.plans.scratch import materialise
 
@@ -65,14 +67,15 @@ def source_targets(sizes: DataFrame, total_share: float = 1.5, max_rate: float =
 
 def mix(documents: DataFrame, seed: int = 0, total_share: float = 1.5, max_rate: float = 2.0) -> DataFrame:
     """The documents with ``size, source_size, target, rate, copies``; see :func:`emit` for the rows."""
-    sized = documents.withColumn("size", word_count(F.col("text")))
-    sizes = sized.groupBy("source").agg(F.sum("size").alias("source_size"))
+    inner, at = by_position(documents)
+    sized = inner.withColumn("size", word_count(F.col(at["text"])))
+    sizes = sized.groupBy(F.col(at["source"]).alias("source")).agg(F.sum("size").alias("source_size"))
     targets = source_targets(sizes, total_share, max_rate)
-    named = targets.withColumnRenamed("source", "_source")
-    joined = sized.join(_small(named), sized["source"].eqNullSafe(F.col("_source"))).drop("_source")
+    joined = sized.join(_small(targets), F.col(at["source"]).eqNullSafe(F.col("source")))
     whole = F.floor("rate")
-    draw = unit_draw(F.lit(str(seed)), F.coalesce(F.col("doc_id").cast("string"), F.lit("null")))
-    return joined.withColumn("copies", (whole + (draw < F.col("rate") - whole).cast("int")).cast("bigint"))
+    draw = unit_draw(F.lit(str(seed)), F.coalesce(F.col(at["doc_id"]).cast("string"), F.lit("null")))
+    copies = (whole + (draw < F.col("rate") - whole).cast("int")).cast("bigint")
+    return with_added(joined, documents.columns, {**{c: F.col(c) for c in ("size", "source_size", "target", "rate")}, "copies": copies})
 
 
 #: Sources up to this number (about 60 bytes each) are broadcast; more are joined by shuffle.
@@ -84,9 +87,11 @@ def _small(targets: DataFrame) -> DataFrame:
 
 
 def emit(mixed: DataFrame) -> DataFrame:
-    """One row per copy."""
-    taken = mixed.where("copies > 0")
-    return taken.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("bigint"), F.col("copies"))))
+    """One row per copy, with the copy's number ``copy``; a column that has this name already gets ``_in`` at its end."""
+    taken = mixed.where("copies > 0").select(F.explode(F.sequence(F.lit(1).cast("bigint"), F.col("copies"))), *[F.col(quoted(c)) for c in mixed.columns])
+    inner, _ = by_position(taken)
+    renamed = inner.select(*[F.col(f"in{i + 1}").alias(f"in{i}") for i in range(len(mixed.columns))], F.col("in0").alias("number"))
+    return with_added(renamed, mixed.columns, {"copy": F.col("number")})
 
 
 def digest(mixed: DataFrame) -> DataFrame:

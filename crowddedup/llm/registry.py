@@ -84,7 +84,7 @@ def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
-    return decontaminate.digest(decontaminate.find_matches(docs, _table(spark, sf_dir, "benchmark")))
+    return decontaminate.digest(decontaminate.find_matches(docs, _table(spark, sf_dir, "benchmark"), min_chars=decontaminate.ITEM_CHARS))
 
 
 def op6_licences(spark: SparkSession, sf_dir: str) -> DataFrame:

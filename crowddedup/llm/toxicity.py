@@ -21,8 +21,9 @@ smallest hashes of ``doc_id`` over all rows. Every document is scored, over its
 
 Defined cases: null text scores as empty text; repeated rows are each scored; rows without ``doc_id``
 are scored but never learned from; without a confirmed toxic document among the labels the score is the
-class prior everywhere; an empty table gives an empty result. ``doc_id``, labels, ``lang`` and
-``source`` are no inputs of a score.
+class prior everywhere; an empty table gives an empty result; of the rows that share a ``doc_id`` one
+(the least text) can be fitted; further columns pass through, and one named ``score`` comes back as
+``score_in``. ``doc_id``, labels, ``lang`` and ``source`` are no inputs of a score.
 """
 
 from __future__ import annotations
@@ -38,6 +39,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from crowddedup.llm.arrow_text import text_slices
+from crowddedup.llm.columns import by_position, with_added
 from crowddedup.llm.sampling import smallest_hashes
 
 WORD = re.compile(r"[^\W\d_]+")
@@ -92,7 +94,8 @@ def training_rows(documents: DataFrame, labels: DataFrame, max_positive: int, ma
         .unionByName(smallest_hashes(ids.distinct(), "doc_id", max_unlabelled).withColumn("kind", F.lit("U")))
     )
     # at most max_positive + max_unlabelled + max_clean ids
-    return documents.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("kind", "text"), prior
+    rows = documents.select("doc_id", "text").join(F.broadcast(picked), "doc_id")
+    return rows.groupBy("doc_id", "kind").agg(F.min(F.coalesce("text", F.lit(""))).alias("text")).select("kind", "text"), prior
 
 
 def _featurised(rows: DataFrame) -> list[tuple[str, list[str]]]:
@@ -185,19 +188,19 @@ def train(documents: DataFrame, labels: DataFrame, max_positive: int = 3000, max
 
 def score(documents: DataFrame, model: ToxicityModel) -> DataFrame:
     """The documents with a ``score`` column; one pass, no shuffle. The model is bounded by ``max_features``."""
-    spark = documents.sparkSession
-    shared = spark.sparkContext.broadcast(model)
-    names = documents.columns
-    out = documents.withColumn("score", F.lit(0.0)).schema
+    inner, at = by_position(documents)
+    shared = documents.sparkSession.sparkContext.broadcast(model)
+    names, text = inner.columns, at["text"]
+    out = inner.withColumn("score", F.lit(0.0)).schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         for batch in batches:
-            for part in text_slices(batch):
-                z = np.array([m.margin(t) for t in part.column("text").to_pylist()], float)
+            for part in text_slices(batch, text):
+                z = np.array([m.margin(t) for t in part.column(text).to_pylist()], float)
                 yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(m.probability(z))], names=[*names, "score"])
 
-    return documents.mapInArrow(run, out)
+    return with_added(inner.mapInArrow(run, out), documents.columns, {"score": F.col("score")})
 
 
 def digest(documents: DataFrame, model: ToxicityModel, threshold: float = 0.7) -> DataFrame:

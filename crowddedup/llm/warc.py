@@ -50,8 +50,11 @@ def assign_types(pages: DataFrame, min_revisit_bytes: int = 0) -> DataFrame:
     """``page_id, url, html, refers_to``; ``refers_to`` is a record id for revisits, else null.
 
     Only ids and hashes are grouped (with a partial minimum per task) and joined; the payloads are
-    shuffled once, next to the few rows that mark revisits.
+    shuffled once, next to the few rows that mark revisits. Both branches number the rows, which needs an
+    input that reads the same twice: one that comes from a shuffle is written down first.
     """
+    if "Exchange" in pages._jdf.queryExecution().executedPlan().toString():
+        pages = materialise(pages.select("page_id", "url", "html"), "pages")
     rows = pages.select("page_id", "url", F.coalesce("html", F.lit("")).alias("html")).withColumn("row", F.monotonically_increasing_id())
     keys = rows.select("page_id", "row", F.octet_length("html").alias("n"), F.unhex(F.sha2("html", 256)).alias("sha"))
     keys = keys.where(F.col("n") >= min_revisit_bytes)
