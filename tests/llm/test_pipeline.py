@@ -8,7 +8,7 @@ from conftest import CORRECT, SMALL
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from crowddedup.llm import probminhash, toxicity
+from crowddedup.llm import mixing, probminhash, toxicity
 
 
 def test_stages_keep_columns_and_take_effect(spark, tmp_path):
@@ -31,7 +31,7 @@ def test_stages_keep_columns_and_take_effect(spark, tmp_path):
     before, after = seen["near_duplicates"]
     assert after.count() == probminhash.near_duplicate_classes(before).select("class_id").distinct().count()
     before, after = seen["mixing"]
-    assert before.count() == after.count() and after.where("taken > 2 * size").count() == 0
+    assert after.count() == mixing.mix(before).agg(F.sum("copies")).first()[0] and after.where("taken > 2 * size").count() == 0
 
 
 def test_last_stage_emits_the_copies_that_the_targets_ask_for(spark):
