@@ -52,6 +52,9 @@ def mix64(x: np.ndarray) -> np.ndarray:
 
 
 _WORD_BYTE = np.array([b >= 128 or chr(b).isalnum() for b in range(256)])
+_TOKEN_BYTE = np.array([b != 0x20 and not 0x09 <= b <= 0x0D for b in range(256)])
+#: Bytes that are hashed at once: the working arrays take some forty times as much.
+_PIECE = 4 << 20
 
 
 def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -59,16 +62,46 @@ def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
 
     A word is a run of ASCII letters and digits and non-ASCII characters, in lower case.
     """
-    blobs = [t.lower().encode() for t in texts]
+    return _run_hashes([t.lower().encode() for t in texts], _WORD_BYTE)
+
+
+def token_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """The same for runs of characters other than ASCII white space, A-Z in lower case."""
+    return _run_hashes([t.encode("utf-8", "surrogatepass").lower() for t in texts], _TOKEN_BYTE)
+
+
+def _run_hashes(blobs: list[bytes], inside: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     data = np.frombuffer(b" ".join(blobs) + b" ", np.uint8)
     ends = np.cumsum([len(b) + 1 for b in blobs])
-    inside = _WORD_BYTE[data]
+    hashes, starts, at = [], [], 0
+    while at < len(data):
+        stop = _cut(data, inside, at)
+        h, s = _piece_hashes(data[at:stop], inside)
+        hashes.append(h)
+        starts.append(s + at)
+        at = stop
+    return np.concatenate(hashes), np.searchsorted(ends, np.concatenate(starts), side="right")
+
+
+def _cut(data: np.ndarray, inside: np.ndarray, at: int) -> int:
+    """The end of the piece from ``at``: behind a byte that is in no run."""
+    stop = at + _PIECE
+    while stop < len(data):
+        out = np.flatnonzero(~inside[data[stop - _PIECE : stop]])
+        if len(out):
+            return stop - _PIECE + int(out[-1]) + 1
+        stop += _PIECE  # a run longer than a piece
+    return len(data)
+
+
+def _piece_hashes(data: np.ndarray, inside_byte: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    inside = inside_byte[data]
     before = np.empty_like(inside)
     before[0] = False
     before[1:] = inside[:-1]
     starts = np.flatnonzero(inside & ~before)
     if not len(starts):
-        return np.empty(0, np.uint64), np.empty(0, np.int64)
+        return np.empty(0, np.uint64), starts
     stops = np.flatnonzero(before & ~inside)
     lengths = stops - starts
     kept = np.flatnonzero(inside)
@@ -76,8 +109,7 @@ def word_hashes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     offset = np.arange(len(kept)) - np.repeat(first, lengths)
     powers = _powers(int(lengths.max()))
     terms = (data[kept].astype(np.uint64) + np.uint64(1)) * powers[offset]
-    hashes = mix64(np.add.reduceat(terms, first) ^ (lengths.astype(np.uint64) * GOLDEN))
-    return hashes, np.searchsorted(ends, starts, side="right")
+    return mix64(np.add.reduceat(terms, first) ^ (lengths.astype(np.uint64) * GOLDEN)), starts
 
 
 def _powers(n: int) -> np.ndarray:
