@@ -2,9 +2,10 @@
 
 Components become integers first, so scores are exact and ties are decided by the smaller id. Both the
 candidates of a block and the queries of a group are indexed by a cover tree: every node has a centre and
-a covering radius, children's centres are more than half the parent's cover apart, and the bound halves
-on each level; a node with few points left is a leaf. For a query node (centre p, radius r) and a
-candidate node (centre c, radius s) no inner product exceeds
+a covering radius, children's centres are more than half the parent's radius apart, and a child's radius is
+at most half its parent's. Points that no child covers, or whose child would hold fewer than ``LEAST``
+points, stay in a leaf of their own below the node, under the node's centre and radius. For a query node
+(centre p, radius r) and a candidate node (centre c, radius s) no inner product exceeds
 
     p.c + r |c| + s |p| + r s
 
@@ -12,9 +13,11 @@ so a pair of nodes is dropped when this is below the worst k-th score that any q
 holds. Pairs are visited best bound first, which raises those scores early; pairs of leaves are scored
 by one matrix product.
 
-Candidates are read in blocks of ``block_rows`` rows, each indexed once for all groups at hand; queries
-are broadcast in groups of at most ``group_rows`` vectors, one scan of the candidates for each group,
-and every task returns k rows a query at most. A task's best rows are merged by a partial aggregate.
+Queries are packed into groups of at most ``group_rows`` vectors by the executors, in the shared working
+folder. The candidates are read once: a task indexes a shelf of up to ``shelf_rows`` of its rows in blocks
+of ``block_rows``, then reads one group after the other from the folder and searches the shelf's trees. So
+a task holds one shelf and one group, the driver holds neither, and every shelf returns k rows a query at
+most; of these the best k of a query are taken with a limit before the shuffle and one behind it.
 
 Defined cases: vectors that are null or hold null or non-finite components take no part; vectors of
 unequal length are compared over the shorter one's components, the rest counting as zero; repeated ids
@@ -31,10 +34,16 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.parquet as pq
+from pyarrow.fs import FileSelector, FileSystem
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from crowddedup.plans.scratch import fresh_path
+
 LEAF = 64
+#: Fewer points than this are no child of their own.
+LEAST = 8
 #: Inner products are exact in doubles below this.
 EXACT = 2.0**53
 
@@ -66,18 +75,24 @@ def _node(points: np.ndarray, rows: np.ndarray, centre: int, away: np.ndarray |
     if len(rows) <= leaf or radius == 0 or radius == np.inf:  # squares that overflow tell no distances
         node.rows = rows
         return node
-    # greedy cover: the point farthest from all centres becomes the next one, until all are within half
+    # greedy cover: the point farthest from all centres becomes the next one, until all are within half or
+    # children would be too small on average; what is not covered then stays here
     nearest, owner, centres = away.copy(), np.zeros(len(rows), np.int64), [centre]
-    while nearest.max() > radius / 2 and len(centres) < max(2, len(rows) // (leaf // 2)):
+    while nearest.max() > radius / 2 and len(centres) < len(rows) // LEAST:
         new = int(np.argmax(nearest))
         d = _distances(points, rows, int(rows[new]))
         closer = d < nearest
         nearest[closer], owner[closer] = d[closer], len(centres)
         centres.append(int(rows[new]))
-    for k, c in enumerate(centres):
-        mine = owner == k
-        if mine.any():
-            node.children.append(_node(points, rows[mine], c, nearest[mine], leaf))
+    size = np.bincount(owner[nearest <= radius / 2], minlength=len(centres))
+    inside = (nearest <= radius / 2) & (size[owner] >= LEAST)
+    for k in np.flatnonzero(size >= LEAST):
+        mine = inside & (owner == k)
+        node.children.append(_node(points, rows[mine], centres[k], nearest[mine], leaf))
+    if not node.children:
+        node.rows = rows
+    elif not inside.all():
+        node.children.append(Node(at, node.radius, node.norm, rows[~inside]))
     return node
 
 
@@ -158,67 +173,110 @@ def _matrix(rows: list[np.ndarray], width: int) -> np.ndarray:
     return out
 
 
-def top_k(vectors: DataFrame, query_of, k: int = 10, scale: float = 1024.0, block_rows: int = 4096, group_rows: int = 8192, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
+def top_k(
+    vectors: DataFrame, query_of, k: int = 10, scale: float = 1024.0, block_rows: int = 4096, group_rows: int = 8192, shelf_rows: int = 65_536, id_col: str = "vec_id", vector_col: str = "embedding"
+) -> DataFrame:
     """``query_id, rank, vec_id, score``: the k best other rows of every row for which ``query_of`` holds."""
-    spark = vectors.sparkSession
     rows = vectors.where(F.col(id_col).isNotNull()).select(F.col(id_col).cast("bigint").alias("id"), F.col(vector_col).alias("v"))
-    out = None
-    for ids, points in _groups(rows.where(query_of), scale, group_rows):
-        shared = spark.sparkContext.broadcast((ids, points))
-
-        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            q_ids, q_rows = shared.value
-            width = max((len(r) for r in q_rows), default=0)
-            group = Group(q_ids, _matrix(q_rows, width), k)
-            held_ids, held = [], []
-
-            def offer() -> None:
-                at, theirs = np.array(held_ids, np.int64), _matrix(held, width)
-                largest = [float(np.abs(x).max(initial=0)) for x in (group.points, theirs)]
-                safe = largest[0] * largest[1] * max(width, 1) < EXACT
-                group.search(at, theirs, build(theirs) if safe else _one_leaf(theirs), None if safe else _in_integers(group.points, theirs))
-                held_ids.clear()
-                held.clear()
-
-            for batch in batches:
-                kept, vecs = integer_rows(batch.column("v"), scale)
-                for i, v in zip(batch.column("id").take(pa.array(kept)).to_pylist(), vecs, strict=True):
-                    held_ids.append(i)
-                    held.append(v)
-                    if len(held) == block_rows:
-                        offer()
-            if held:
-                offer()
-            found = [(int(q), max(-(2**63), min(2**63 - 1, s)), -o) for q, kept in zip(q_ids, group.best, strict=True) for s, o in kept]
-            yield pa.RecordBatch.from_pydict({c: pa.array([f[i] for f in found], pa.int64()) for i, c in enumerate(("query_id", "score", "vec_id"))})
-
-        part = rows.mapInArrow(run, "query_id bigint, score bigint, vec_id bigint")
-        out = part if out is None else out.unionByName(part)
-    if out is None:
-        return spark.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score bigint")
-    # bitwise not turns falling scores into rising ones without leaving the long's range
-    best = F.slice(F.array_sort(F.collect_list(F.struct(F.bitwise_not("score").alias("down"), "vec_id"))), 1, k)
-    ranked = out.groupBy("query_id").agg(best.alias("best")).select("query_id", F.posexplode("best").alias("place", "row"))
-    return ranked.select("query_id", (F.col("place") + 1).cast("int").alias("rank"), "row.vec_id", F.bitwise_not("row.down").alias("score"))
-
-
-def _groups(queries: DataFrame, scale: float, group_rows: int) -> Iterator[tuple[np.ndarray, list[np.ndarray]]]:
-    """Query groups of a fixed size, read one after the other and never all at once."""
-    ids, held = [], []
-    for r in queries.toLocalIterator():
-        v = r["v"]
-        if v is None or any(x is None for x in v):
-            continue
-        with np.errstate(over="ignore"):
-            x = np.floor(scale * np.array(v, np.float64))
-        if np.isfinite(x).all():
-            ids.append(r["id"])
-            held.append(x)
-        if len(ids) == group_rows:
-            yield np.array(ids, np.int64), held
-            ids, held = [], []
-    if ids:
-        yield np.array(ids, np.int64), held
+    folder = _write_groups(rows.where(query_of), scale, group_rows)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held_ids, held = [], []
+
+        def searched() -> Iterator[pa.RecordBatch]:
+            width = max(len(r) for r in held)
+            blocks = []
+            for i in range(0, len(held), block_rows):
+                ids, points = np.array(held_ids[i : i + block_rows], np.int64), _matrix(held[i : i + block_rows], width)
+                blocks.append((ids, points, None if _largest(points) ** 2 * max(width, 1) >= EXACT else build(points)))
+            held.clear()
+            held_ids.clear()
+            for q_ids, q_rows in _read_groups(folder):
+                wide = max(width, max((len(r) for r in q_rows), default=0))
+                group = Group(q_ids, _matrix(q_rows, wide), k)
+                for ids, points, tree in blocks:
+                    safe = _largest(group.points) * _largest(points) * max(wide, 1) < EXACT
+                    if points.shape[1] < wide:
+                        points = np.pad(points, ((0, 0), (0, wide - points.shape[1])))
+                        tree = build(points) if safe else None
+                    elif safe and tree is None:
+                        tree = build(points)
+                    group.search(ids, points, tree if safe else _one_leaf(points), None if safe else _in_integers(group.points, points))
+                found = [(int(q), max(-(2**63), min(2**63 - 1, s)), -o) for q, kept in zip(q_ids, group.best, strict=True) for s, o in kept]
+                yield pa.RecordBatch.from_pydict({c: pa.array([f[i] for f in found], pa.int64()) for i, c in enumerate(("query_id", "score", "vec_id"))})
+
+        for batch in batches:
+            kept, vecs = integer_rows(batch.column("v"), scale)
+            for i, v in zip(batch.column("id").take(pa.array(kept)).to_pylist(), vecs, strict=True):
+                held_ids.append(i)
+                held.append(v)
+                if len(held) == shelf_rows:
+                    yield from searched()
+        if held:
+            yield from searched()
+
+    best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+    found = rows.mapInArrow(run, "query_id bigint, score bigint, vec_id bigint")
+    return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+
+
+def _largest(points: np.ndarray) -> float:
+    return float(np.abs(points).max(initial=0))
+
+
+_GROUP_ARROW = pa.schema([("id", pa.int64()), ("v", pa.list_(pa.float64()))])
+
+
+def _write_groups(queries: DataFrame, scale: float, group_rows: int) -> str:
+    """Usable query vectors as files of at most ``group_rows`` rows below the shared folder, which is returned.
+
+    Few query rows come from many partitions, so they are dealt into whole groups first. A file is
+    complete before it gets its name, and the name is the part's number: a repeated task writes it again.
+    """
+    spark = queries.sparkSession
+    folder = fresh_path(spark, "query-groups")
+    parts = max(1, -(-queries.count() // group_rows))
+
+    def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        task = TaskContext.get()
+        ids, held, n = [], [], 0
+
+        def done(n: int) -> None:
+            fs, root = FileSystem.from_uri(folder)
+            fs.create_dir(root, recursive=True)
+            name = f"{root}/part-{task.partitionId():06d}-{n:06d}.parquet"
+            with fs.open_output_stream(f"{name}.{task.taskAttemptId()}.open") as out:
+                pq.write_table(pa.table([pa.array(ids, pa.int64()), pa.array(held, pa.list_(pa.float64()))], schema=_GROUP_ARROW), out)
+            fs.move(f"{name}.{task.taskAttemptId()}.open", name)
+
+        for batch in batches:
+            kept, vecs = integer_rows(batch.column("v"), scale)
+            for i, v in zip(batch.column("id").take(pa.array(kept)).to_pylist(), vecs, strict=True):
+                ids.append(i)
+                held.append(v)
+                if len(ids) == group_rows:
+                    done(n)
+                    ids, held, n = [], [], n + 1
+        if ids:
+            done(n)
+            n += 1
+        yield pa.RecordBatch.from_pydict({"files": pa.array([n], pa.int64())})
+
+    queries.repartition(parts).mapInArrow(write, "files bigint").agg(F.sum("files")).first()
+    return folder
+
+
+def _read_groups(folder: str) -> Iterator[tuple[np.ndarray, list[np.ndarray]]]:
+    """The query groups, one after the other."""
+    fs, root = FileSystem.from_uri(folder)
+    for info in sorted(fs.get_file_info(FileSelector(root, allow_not_found=True)), key=lambda f: f.path):
+        if info.path.endswith(".parquet"):
+            with fs.open_input_file(info.path) as source:
+                table = pq.read_table(source).combine_chunks()
+            column = table.column("v").combine_chunks()
+            yield table.column("id").to_numpy(), [v.values.to_numpy(zero_copy_only=False) for v in column]
 
 
 def _not_above(score: int) -> float:
