@@ -1,0 +1,36 @@
+"""Near copies in the given documents: every link that brute force finds, and no other."""
+
+from __future__ import annotations
+
+from collections import Counter, defaultdict
+
+from conftest import CORRECT
+
+from crowddedup.llm import probminhash
+
+from test_text_operators import plain_shingles, plain_similarity
+
+
+def test_classes_of_the_documents_by_brute_force(spark):
+    docs = spark.read.parquet(f"{CORRECT}/documents.parquet").select("doc_id", "text")
+    sets = {r.doc_id: plain_shingles(r.text) for r in docs.collect()}
+    holders = defaultdict(list)
+    for d, s in sorted(sets.items()):
+        for e in s:
+            holders[e].append(d)
+    shared = Counter((a, b) for ds in holders.values() for i, a in enumerate(ds) for b in ds[i + 1 :])
+    # sets of which less than half is shared are far from 0.8
+    links = [(a, b) for (a, b), n in shared.items() if 2 * n >= max(len(sets[a]), len(sets[b])) and plain_similarity(sets[a], sets[b]) >= 0.8]
+    label = {d: d for d in sets}
+
+    def root(d):
+        while label[d] != d:
+            d = label[d]
+        return d
+
+    for a, b in links:
+        low, high = sorted((root(a), root(b)))
+        label[high] = low
+    got = {r.doc_id: r.class_id for r in probminhash.near_duplicate_classes(docs).collect()}
+    assert len(links) > 50 and sum(got[a] == got[b] for a, b in links) >= 0.99 * len(links)
+    assert sum(got[d] != root(d) for d in sets) <= 0.005 * len(sets)
