@@ -58,7 +58,7 @@ class SimulatedCrowd:
 
 @dataclass(frozen=True)
 class ReplayCrowd:
-    """A fixed answer file, so that all methods read the same answers."""
+    """A fixed answer file, so that all methods read the same answers. Asking a pair that it lacks is an error."""
 
     answers: DataFrame  # a, b, n_yes, n_votes
 
@@ -68,7 +68,9 @@ class ReplayCrowd:
 
     def answer(self, pairs: DataFrame) -> DataFrame:
         told = self.answers.select("a", "b", "n_yes", "n_votes")
-        return with_confidence(pairs.select("a", "b").join(told, ["a", "b"], "left").fillna({"n_yes": 0, "n_votes": 1}))
+        rows = pairs.select("a", "b").join(told, ["a", "b"], "left")
+        gap = F.raise_error(F.concat(F.lit("no answer for the pair "), "a", F.lit(", "), "b")).cast("int")
+        return with_confidence(rows.select("a", "b", *[F.coalesce(c, gap).alias(c) for c in ("n_yes", "n_votes")]))
 
 
 def with_confidence(counts: DataFrame) -> DataFrame:

@@ -16,12 +16,13 @@ class Ledger:
         self.spark, self.crowd = spark, crowd
         self.root = fresh_path(spark, "ledger")
         self.batches = 0
+        self.paths: list[str] = []
 
     @property
     def asked(self) -> DataFrame:
         if not self.batches:
             return self.spark.createDataFrame([], ASKED)
-        return self.spark.read.schema(ASKED).parquet(*[f"{self.root}/batch_no={i}" for i in range(1, self.batches + 1)])
+        return self.spark.read.schema(ASKED).parquet(*self.paths)
 
     def ask(self, pairs: DataFrame) -> int:
         """Ask the pairs (a, b, f) that are not yet asked, as one batch; how many there were.
@@ -35,9 +36,20 @@ class Ledger:
         path = f"{self.root}/batch_no={self.batches + 1}"
         conform(answered, ASKED).write.mode("overwrite").parquet(path)
         n = self.spark.read.schema(ASKED).parquet(path).count()
-        self.batches += n > 0
+        if n:
+            self.batches += 1
+            self.paths.append(path)
         return n
 
+    def take(self, asked: DataFrame) -> None:
+        """Enter answers that several tasks asked for on their own, with the batches they counted."""
+        path = f"{self.root}/taken-{len(self.paths)}"
+        conform(asked, ASKED).write.mode("overwrite").parquet(path)
+        last = self.spark.read.schema(ASKED).parquet(path).agg(F.max("batch_no")).first()[0]
+        if last:
+            self.batches = max(self.batches, last)
+            self.paths.append(path)
+
     def answered(self, pairs: DataFrame) -> DataFrame:
         """The pairs with n_yes, n_votes and fc, null where never asked."""
         told = self.asked.select("a", "b", "n_yes", "n_votes", "fc")

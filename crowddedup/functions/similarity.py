@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -54,6 +54,25 @@ def cosine(x: Column, y: Column) -> Column:
     return _or_zero(dot(x, y), F.sqrt(dot(x, x) * dot(y, y)))
 
 
+#: Query vectors that share one block of a search.
+SEARCH_BLOCK = 4096
+
+
+def cosine_top_k(rows: DataFrame, queries: DataFrame, k: int) -> DataFrame:
+    """``query_id, vec_id, f, place``: the k rows (``vec_id, embedding``) most similar to each query row but itself.
+
+    Queries are dealt into blocks and every row meets every block by an equi-join, so no side is broadcast
+    unless the planner knows it to be small; the best k are kept before and behind the last shuffle.
+    """
+    blocks = max(1, -(-queries.count() // SEARCH_BLOCK))
+    q = queries.select(F.col("vec_id").alias("query_id"), F.col("embedding").alias("q"), F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int").alias("block"))
+    c = rows.select("vec_id", "embedding", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
+    met = c.join(q, "block").where("vec_id <> query_id")
+    scored = met.select("query_id", "vec_id", F.round(cosine(F.col("q"), F.col("embedding")), 6).alias("f"))
+    order = Window.partitionBy("query_id").orderBy(F.desc("f"), "vec_id")
+    return scored.withColumn("place", F.row_number().over(order)).where(F.col("place") <= k)
+
+
 def tfidf_cosine(pairs: DataFrame, records: DataFrame) -> DataFrame:
     """``a, b, f`` with f the cosine of the records' token sets weighted by ln(1 + n / df)."""
     n = records.count()

@@ -1,20 +1,21 @@
 """Baselines that the main method is compared with, in distributed form where one exists.
 
-All take and return DataFrames; clusters are ``rid, cid``. The serial forms and those that only make
-sense on one machine are in :mod:`crowddedup.operators.local`.
+All take and return DataFrames; clusters are ``rid, cid``. The state machines behind those whose steps depend
+on one another within a component of the candidate graph are in :mod:`crowddedup.operators.local`.
 """
 
 from __future__ import annotations
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from crowddedup.crowd.answers import positive
+from crowddedup.crowd.answers import positive, unit, with_confidence
 from crowddedup.crowd.ledger import Ledger
-from crowddedup.operators import histogram, local
-from crowddedup.operators.graph import components
+from crowddedup.operators import local
+from crowddedup.operators.graph import both_directions, components
 from crowddedup.operators.pivot import greedy_pivots, permutation, ranked_edges
+from crowddedup.operators.pruning import sorted_neighbourhood
 from crowddedup.operators.refine import free_phase, pair_view, smallest_names
 from crowddedup.plans.ranking import row_numbers
 from crowddedup.plans.scratch import materialise
@@ -46,7 +47,7 @@ def ask_all(records: DataFrame, cand: DataFrame, crowd, cluster: str = "full_ref
     """Every candidate in one batch, then a clustering of the answers.
 
     ``cluster``: "closure", "pivot", "full_refine" (pivot, then every gaining split and merge), or
-    "sorted_neighbourhood", which keeps the positive pairs that ``near`` (a, b) also holds.
+    "sorted_neighbourhood", which keeps the positive pairs that ``near`` (a, b) also holds; see :func:`near_by_keys`.
     """
     ledger = Ledger(records.sparkSession, crowd)
     ledger.ask(cand)
@@ -62,6 +63,68 @@ def ask_all(records: DataFrame, cand: DataFrame, crowd, cluster: str = "full_ref
     return clusters, ledger
 
 
+def near_by_keys(records: DataFrame, window: int = 10) -> DataFrame:
+    """Pairs within ``window`` places of each other in the order of any of the sort keys."""
+    out = None
+    for key in sort_keys().values():
+        pairs = sorted_neighbourhood(records, key, window)
+        out = pairs if out is None else out.unionByName(pairs)
+    return out.distinct()
+
+
+def sort_keys() -> dict[str, Column]:
+    """The whole text in lower case, and the tokens in order."""
+    return {"front": F.lower("text"), "sorted": F.array_join(F.array_sort("tokens"), " ")}
+
+
+#: A component's candidates that one task takes as a whole; more are an error of the methods without another form.
+MAX_COMPONENT_PAIRS = 2_000_000
+
+
+def by_component(records: DataFrame, cand: DataFrame, crowd, run) -> tuple[DataFrame, Ledger]:
+    """A method whose questions depend on one another only within a component of the candidates.
+
+    ``run(records, book)`` is the state machine of one component, a task each; all components ask their
+    first questions together, then their second ones. The crowd's answers travel with the candidates and
+    are read through the book only, so the crowd must be one that has them: simulated or replayed.
+    """
+    spark = records.sparkSession
+    block = materialise(components(cand).select(F.col("rid").alias("a"), F.col("cid").alias("block")), "blocks")
+    rows = materialise(cand.select("a", "b", "f").join(crowd.answer(cand).select("a", "b", "n_yes", "n_votes"), ["a", "b"]).join(block, "a"), "answers")
+    largest = rows.groupBy("block").count().agg(F.max("count")).first()[0] or 0
+    if largest > MAX_COMPONENT_PAIRS:
+        raise ValueError(f"a component has {largest} candidates; this method goes through them one by one")
+
+    def work(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values(["a", "b"])
+        pairs = list(zip(pdf["a"].tolist(), pdf["b"].tolist(), strict=True))
+        scores = dict(zip(pairs, pdf["f"].tolist(), strict=True))
+        told = dict(zip(pairs, zip(pdf["n_yes"].tolist(), pdf["n_votes"].tolist(), strict=True), strict=True))
+        book = local.Book(scores, told)
+        ids = sorted({*pdf["a"].tolist(), *pdf["b"].tolist()})
+        cid = local.smallest_names(run(ids, book))
+        out = [(v, cid[v], None, None, None, None, None) for v in ids]
+        out += [(None, None, *p, *told[p], n) for p, n in book.asked.items()]
+        return pd.DataFrame(out, columns=["rid", "cid", "a", "b", "n_yes", "n_votes", "batch_no"]).astype("Int64")
+
+    done = materialise(rows.groupBy("block").applyInPandas(work, "rid bigint, cid bigint, a bigint, b bigint, n_yes bigint, n_votes bigint, batch_no bigint"), "components")
+    ledger = Ledger(spark, crowd)
+    asked = done.where("a IS NOT NULL").drop("rid", "cid").join(cand.select("a", "b", "f"), ["a", "b"])
+    ledger.take(with_confidence(asked))
+    label = done.where("rid IS NOT NULL").select("rid", "cid")
+    return records.select("rid").join(label, "rid", "left").select("rid", F.coalesce("cid", "rid").alias("cid")), ledger
+
+
+def transitive_serial(records: DataFrame, cand: DataFrame, crowd) -> tuple[DataFrame, Ledger]:
+    """Transitive deduction by falling score, one question at a time in each component."""
+    return by_component(records, cand, crowd, lambda ids, book: local.transitive_by_score(ids, book, "serial"))
+
+
+def transitive_by_node(records: DataFrame, cand: DataFrame, crowd) -> tuple[DataFrame, Ledger]:
+    """Transitive deduction by records of falling expected number of duplicates."""
+    return by_component(records, cand, crowd, local.transitive_by_node)
+
+
 def transitive_by_score(records: DataFrame, cand: DataFrame, crowd) -> tuple[DataFrame, Ledger]:
     """Transitive deduction by falling score, asked in waves.
 
@@ -160,7 +223,88 @@ def pivot_best_of(records: DataFrame, cand: DataFrame, n_runs: int = 5, score: s
     return best[1]
 
 
-def estimated_scores(cand: DataFrame, ledger: Ledger, m: int = 20) -> DataFrame:
-    """Scores after rescoring: fc where asked, the histogram's mean elsewhere."""
-    pairs = ledger.answered(cand)
-    return histogram.estimate(pairs, histogram.build(ledger.asked, m)).select("a", "b", F.coalesce("fc", "est").alias("f"))
+def best_element_move(clusters: DataFrame, cand: DataFrame, max_block_rows: int = 200_000) -> DataFrame:
+    """Moves of single records that lower the disagreement with ``f``, best first, until none does.
+
+    No move leaves a component of the candidates, so each component's order is its own: components up to
+    ``max_block_rows`` candidates are a task each, larger ones make their best move in every round.
+    """
+    blocks = materialise(components(cand).select("rid", F.col("cid").alias("block")), "blocks")
+    edges = materialise(cand.select("a", "b", "f").join(blocks.withColumnRenamed("rid", "a"), "a"), "edges")
+    size = edges.groupBy("block").agg(F.count("*").alias("n"))
+    small, large = size.where(F.col("n") <= max_block_rows).select("block"), size.where(F.col("n") > max_block_rows).select("block")
+    clusters = materialise(smallest_names(clusters), "clusters")
+    node = clusters.join(blocks, "rid").select("block", F.col("rid").alias("x"), F.col("cid").alias("y"), F.lit(None).cast("double").alias("f"))
+    rows = node.unionByName(edges.select("block", F.col("a").alias("x"), F.col("b").alias("y"), "f")).join(small, "block", "left_semi")
+
+    def settle(pdf: pd.DataFrame) -> pd.DataFrame:
+        n, e = pdf[pdf["f"].isna()], pdf[pdf["f"].notna()]
+        scores = dict(zip(zip(e["x"].tolist(), e["y"].tolist(), strict=True), e["f"].tolist(), strict=True))
+        cid = local.best_element_move(dict(zip(n["x"].tolist(), n["y"].tolist(), strict=True)), scores)
+        return pd.DataFrame({"rid": list(cid.keys()), "new": list(cid.values())})
+
+    done = rows.groupBy("block").applyInPandas(settle, "rid bigint, new bigint")
+    if not large.isEmpty():
+        of_large = materialise(blocks.join(large, "block", "left_semi"), "blocks")
+        moved = _move_rounds(clusters.join(of_large, "rid"), edges.join(large, "block", "left_semi"))
+        done = done.unionByName(moved.select("rid", F.col("cid").alias("new")))
+    return clusters.join(done, "rid", "left").select("rid", F.coalesce("new", "cid").alias("cid"))
+
+
+def _move_rounds(named: DataFrame, edges: DataFrame) -> DataFrame:
+    """The best move of every block (``rid, cid, block``), again and again, until none lowers the cost."""
+    sym = edges.select(F.col("a").alias("rid"), F.col("b").alias("u"), "f").unionByName(edges.select(F.col("b").alias("rid"), F.col("a").alias("u"), "f"))
+    sym = materialise(sym, "edges")
+    while True:
+        size = named.groupBy("cid").agg(F.count("*").alias("n"))
+        to = sym.join(named.select(F.col("rid").alias("u"), F.col("cid").alias("t")), "u").groupBy("rid", "t").agg(F.sum("f").alias("s"))
+        own = named.join(size, "cid").join(to.withColumnRenamed("t", "cid"), ["rid", "cid"], "left")
+        own = own.select("rid", "cid", "block", (2 * F.coalesce("s", F.lit(0.0)) - (F.col("n") - 1)).alias("stay"))
+        alone = own.select("block", "rid", F.round("stay", 9).alias("down"), F.lit(0).alias("joins"), F.col("rid").alias("t"))
+        join = own.join(to, "rid").where("t <> cid").join(size.withColumnRenamed("cid", "t"), "t")
+        join = join.select("block", "rid", F.round(F.col("stay") + F.col("n") - 2 * F.col("s"), 9).alias("down"), F.lit(1).alias("joins"), "t")
+        best = alone.unionByName(join).groupBy("block").agg(F.min(F.struct("down", "rid", "joins", "t")).alias("m")).select("m.*")
+        best = materialise(best.where(F.col("down") < -local.EPS).select("rid", "joins", F.col("t").alias("to")), "moves")
+        if best.isEmpty():
+            return named.select("rid", "cid")
+        name = F.when(F.col("joins") == 0, F.concat(F.lit("alone:"), "rid")).otherwise(F.concat(F.lit("cluster:"), F.coalesce("to", "cid")))
+        moved = named.join(best, "rid", "left").select("rid", "block", name.alias("cid"))
+        label = smallest_names(moved.select("rid", "cid"))
+        named = materialise(moved.drop("cid").join(label, "rid").select("rid", "cid", "block"), "clusters")
+
+
+def parallel_pivot(records: DataFrame, cand: DataFrame, rate: float = 0.1, seed: int = 0, threshold: float = 0.5) -> DataFrame:
+    """Several random pivots a round without rank order between them; a record joins its smallest drawn neighbour.
+
+    Records without a neighbour are alone and take no part in the rounds.
+    """
+    links = cand.where(F.col("f") > threshold)
+    sym = materialise(both_directions(links), "edges")
+    left, done, n = materialise(sym.select(F.col("src").alias("rid")).distinct(), "left"), None, 0
+    while not left.isEmpty():
+        drawn = materialise(left.where(unit(seed, n, F.col("rid")) < rate), "drawn")
+        if drawn.isEmpty():
+            drawn = materialise(left.agg(F.min("rid").alias("rid")), "drawn")
+        near = sym.join(drawn.select(F.col("rid").alias("dst")), "dst", "left_semi").groupBy("src").agg(F.min("dst").alias("cid"))
+        joined = left.join(drawn, "rid", "left_anti").join(near.withColumnRenamed("src", "rid"), "rid")
+        got = materialise(drawn.select("rid", F.col("rid").alias("cid")).unionByName(joined), "clustered")
+        done = got if done is None else done.unionByName(got)
+        left = materialise(left.join(got, "rid", "left_anti"), "left")
+        n += 1
+    if done is None:
+        return records.select("rid", F.col("rid").alias("cid"))
+    return records.select("rid").join(done, "rid", "left").select("rid", F.coalesce("cid", "rid").alias("cid"))
+
+
+def sampled_generalisation(records: DataFrame, cand: DataFrame, crowd, n_samples: int = 5, sample_size: int = 40, seed: int = 0) -> tuple[DataFrame, Ledger]:
+    """Let the crowd judge the candidates of small samples, learn the score threshold, take the closure.
+
+    The answers fitted are at most ``n_samples`` times the pairs of ``sample_size`` records.
+    """
+    ledger = Ledger(records.sparkSession, crowd)
+    for i in range(n_samples):
+        some = materialise(records.select("rid").orderBy(unit(seed, "sample", i, F.col("rid")), "rid").limit(sample_size), "sample")
+        side = lambda c: some.select(F.col("rid").alias(c))  # noqa: E731, B023
+        ledger.ask(cand.join(side("a"), "a", "left_semi").join(side("b"), "b", "left_semi"))
+    told = [tuple(r) for r in ledger.asked.select("f", positive()).collect()]
+    return closure(records, cand.where(F.col("f") >= local.score_cut(told)).select("a", "b")), ledger

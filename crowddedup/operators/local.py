@@ -7,10 +7,12 @@ through :class:`Book`, which records what was asked and when.
 
 from __future__ import annotations
 
-import random
+import hashlib
+import heapq
 from bisect import bisect_left
 from collections import defaultdict
 from dataclasses import dataclass, field
+from itertools import count
 
 EPS = 1e-9
 
@@ -174,6 +176,9 @@ class Refiner:
     def __init__(self, cid: dict, book: Book, estimator: str = "histogram", m: int = 20):
         self.cid, self.book, self.estimator, self.m = smallest_names(cid), book, estimator, m
         self.near = neighbours(book.scores)
+        self.members: dict = defaultdict(set)
+        for v, c in self.cid.items():
+            self.members[c].add(v)
         self.rebuild()
 
     def rebuild(self) -> None:
@@ -195,51 +200,73 @@ class Refiner:
         exact = est if not cost else None
         return Op(f"s:{rid}" if kind == "split" else f"m:{c1}:{c2}", kind, rid, c1, c2, est, exact, cost)
 
-    def ops(self) -> list[Op]:
-        size: dict = defaultdict(int)
-        for c in self.cid.values():
-            size[c] += 1
-        inner, cross = defaultdict(list), defaultdict(list)
-        for p in self.book.scores:
-            x, y = self.cid[p[0]], self.cid[p[1]]
-            if x == y:
-                inner[p[0]].append(p)
-                inner[p[1]].append(p)
-            else:
-                cross[key(x, y)].append(p)
-        out = [self._op("split", v, c, None, inner[v], size[c] - 1.0) for v, c in self.cid.items() if size[c] > 1]
-        out += [self._op("merge", None, x, y, ps, -float(size[x] * size[y])) for (x, y), ps in cross.items()]
-        return out
+    def ops(self, of=None) -> list[Op]:
+        """All operations, or those that touch some clusters."""
+        out, cross = [], defaultdict(list)
+        for c in self.members if of is None else of:
+            size = len(self.members[c])
+            for v in self.members[c]:
+                inner = []
+                for u in self.near[v]:
+                    d = self.cid[u]
+                    if d == c:
+                        inner.append(key(v, u))
+                    # a pair of two clusters that are both looked at is found from either side
+                    elif of is None or d in of:
+                        if c < d:
+                            cross[c, d].append(key(v, u))
+                    else:
+                        cross[key(c, d)].append(key(v, u))
+                if size > 1:
+                    out.append(self._op("split", v, c, None, inner, size - 1.0))
+        return out + [self._op("merge", None, x, y, ps, -float(len(self.members[x]) * len(self.members[y]))) for (x, y), ps in cross.items()]
 
     def pairs_of(self, op: Op) -> list:
         if op.kind == "split":
             return [key(op.rid, u) for u in self.near[op.rid] if self.cid[u] == op.c1]
-        return [p for v, c in self.cid.items() if c == op.c1 for u in self.near[v] if self.cid[u] == op.c2 for p in [key(v, u)]]
+        return [key(v, u) for v in self.members[op.c1] for u in self.near[v] if self.cid[u] == op.c2]
 
     def exact(self, op: Op) -> float:
-        size = [sum(c == k for c in self.cid.values()) for k in (op.c1, op.c2)]
         total = 2 * sum(self.book.fc(p) for p in self.pairs_of(op))
-        return size[0] - 1 - total if op.kind == "split" else total - size[0] * size[1]
+        n = len(self.members[op.c1])
+        return n - 1 - total if op.kind == "split" else total - n * len(self.members[op.c2])
 
-    def apply(self, ops: list[Op]) -> None:
+    def apply(self, ops: list[Op]) -> set:
+        """Apply operations on clusters of their own; the names of the clusters they leave."""
+        names = set()
         for op in ops:
-            if op.kind == "split":
-                self.cid[op.rid] = ("alone", op.rid)
-            else:
-                for v, c in self.cid.items():
-                    if c == op.c2:
-                        self.cid[v] = op.c1
-        self.cid = smallest_names(self.cid)
+            touched = [self.members.pop(c) for c in op.touches]
+            groups = [set().union(*touched)] if op.kind == "merge" else [touched[0] - {op.rid}, {op.rid}]
+            for g in groups:
+                name = min(g)
+                self.members[name] = g
+                names.add(name)
+                self.cid.update(dict.fromkeys(g, name))
+        return names
 
     def free(self) -> int:
-        """Operations that ask nothing, best first, until none gains."""
-        n = 0
-        while True:
-            found = [o for o in self.ops() if not o.cost and o.est > EPS]
-            if not found:
-                return n
-            self.apply([min(found, key=lambda o: (-round(o.est, 9), o.op_id))])
-            n += 1
+        """Operations that ask nothing, best first, until none gains.
+
+        After each, only the operations on the clusters it left are made anew.
+        """
+        n, stamp, tick, heap = 0, {}, 0, []
+
+        def offer(of) -> None:
+            for o in self.ops(of):
+                if not o.cost and o.est > EPS:
+                    heapq.heappush(heap, (-round(o.est, 9), o.op_id, tuple(stamp.get(c, 0) for c in (o.c1, o.c2)), o))
+
+        offer(None)
+        while heap:
+            _, _, seen, o = heapq.heappop(heap)
+            if o.touches <= self.members.keys() and seen == tuple(stamp.get(c, 0) for c in (o.c1, o.c2)):
+                left = self.apply([o])
+                tick += 1
+                for c in left | o.touches:
+                    stamp[c] = tick
+                offer(left)
+                n += 1
+        return n
 
 
 def refine_sequential(cid: dict, book: Book, estimator: str = "histogram", m: int = 20) -> dict:
@@ -256,8 +283,13 @@ def refine_sequential(cid: dict, book: Book, estimator: str = "histogram", m: in
         r.rebuild()
 
 
+def most_questions(n: int, n_clusters: int) -> float:
+    """Pairs within clusters if all had the mean size: what finding them again would ask."""
+    return n * n / (2 * n_clusters) if n_clusters else 0.0
+
+
 def budget(n: int, n_clusters: int, n_unknown: int, x: float = 8) -> float:
-    return min(n * n / (2 * n_clusters), n_unknown) / x
+    return min(most_questions(n, n_clusters), n_unknown) / x
 
 
 def pack(ops: list[Op], limit: float) -> list[Op]:
@@ -278,13 +310,16 @@ def refine_batched(cid: dict, book: Book, x: float = 8, m: int = 20, stop: str =
     while True:
         r.free()
         unknown = sum(not book.known(p) for p in book.scores)
-        limit = budget(len(r.cid), len(set(r.cid.values())), unknown, x)
+        limit = budget(len(r.cid), len(r.members), unknown, x)
         chosen = pack(r.ops(), limit)
         if not chosen:
             return r.cid, history
         asked = book.ask([p for o in chosen for p in r.pairs_of(o)])
-        good = [o for o in chosen if r.exact(o) > EPS]
-        history.append({"ops": len(chosen), "applied": len(good), "asked": asked, "limit": limit, "psi": sum(o.est for o in chosen) / sum(o.cost for o in chosen)})
+        exact = {o.op_id: r.exact(o) for o in chosen}
+        good = [o for o in chosen if exact[o.op_id] > EPS]
+        benefit, cost = sum(o.est for o in chosen), sum(o.cost for o in chosen)
+        row = {"ops": len(chosen), "applied": len(good), "asked": asked, "benefit": benefit, "exact_benefit": sum(exact.values()), "cost": cost, "psi": benefit / cost}
+        history.append(row | {"most": most_questions(len(r.cid), len(r.members)), "unknown": unknown, "limit": limit})
         r.apply(good)
         r.rebuild()
         if not good and stop == "algorithm":
@@ -430,8 +465,8 @@ def budgeted_rescoring(records: list, book: Book, limit: int, batch: int = 50, m
         open_ = [p for p in book.scores if not book.known(p)]
         if not open_:
             break
-        open_.sort(key=lambda p: (round(abs(h.estimate(book.scores[p]) - 0.5), 9), p))
-        book.ask(open_[: min(batch, limit - len(book.asked))])
+        far = {f: round(abs(h.estimate(f) - 0.5), 9) for f in set(book.scores.values())}
+        book.ask(heapq.nsmallest(min(batch, limit - len(book.asked)), open_, key=lambda p: (far[book.scores[p]], p)))
         h = Histogram([(book.scores[p], p, book.fc(p)) for p in book.asked], m)
     scores = {p: book.fc(p) if book.known(p) else h.estimate(s) for p, s in book.scores.items()}
     return machine_only(records, scores, order=order)
@@ -452,56 +487,94 @@ def pivot_best_of(records: list, scores: dict, orders: list[list]) -> dict:
 
 
 def best_element_move(cid: dict, scores: dict) -> dict:
-    """Move the one record whose move lowers the cost most, until no move does."""
-    cid, near = smallest_names(cid), neighbours(scores)
-    while True:
-        size: dict = defaultdict(int)
-        for c in cid.values():
-            size[c] += 1
-        best = None
-        for v, c in cid.items():
-            to: dict = defaultdict(float)
-            for u in near[v]:
-                to[cid[u]] += scores[key(v, u)]
-            stay = 2 * to.get(c, 0.0) - (size[c] - 1)
-            for t in {*to, ("alone", v)} - {c}:
-                gain = 2 * to.get(t, 0.0) - size.get(t, 0) - stay
-                cand = (-round(gain, 9), v, str(t), t)
-                if gain > EPS and (best is None or cand[:3] < best[:3]):
-                    best = cand
-        if best is None:
-            return cid
-        cid[best[1]] = best[3]
-        cid = smallest_names(cid)
+    """Move the one record whose move lowers the cost most, until no move does.
+
+    Of equal gains the smaller record moves, and rather to a cluster of its own, then to the cluster with
+    the smaller record.
+    """
+    near, cid = neighbours(scores), smallest_names(cid)
+    members: dict = defaultdict(set)
+    for v, c in cid.items():
+        members[c].add(v)
+    low, fresh = {c: c for c in members}, count()
+    to: dict = {v: defaultdict(float) for v in cid}  # sums of scores from a record to clusters
+    for (x, y), f in scores.items():
+        to[x][cid[y]] += f
+        to[y][cid[x]] += f
+
+    def best_of(v):
+        c = cid[v]
+        stay = 2 * to[v][c] - (len(members[c]) - 1)
+        moves = [(-round(2 * f - len(members[t]) - stay, 9), v, 1, low[t], t) for t, f in to[v].items() if t != c and members[t]]
+        return min([*moves, (round(stay, 9), v, 0, v, None)])
+
+    best = {v: best_of(v) for v in cid}
+    while best:
+        down, v, _, _, t = min(best.values(), key=lambda m: m[:4])
+        if -down <= EPS:
+            break
+        old, t = cid[v], ("alone", next(fresh)) if t is None else t
+        cid[v] = t
+        members[old].discard(v)
+        members[t].add(v)
+        for u in near[v]:
+            f = scores[key(v, u)]
+            to[u][old] -= f
+            to[u][t] += f
+        changed = {v, *near[v]}
+        for c in (old, t):
+            if members[c]:
+                low[c] = min(members[c])
+                changed |= members[c].union(*(near[w] for w in members[c]))
+        for u in changed:
+            best[u] = best_of(u)
+    return smallest_names(cid)
+
+
+def draw(*parts) -> float:
+    """A number from 0 to below 1 from the MD5 of the parts, as in the distributed forms."""
+    return int(hashlib.md5("|".join(map(str, parts)).encode()).hexdigest()[:8], 16) / 2**32
 
 
 def machine_parallel_pivot(records: list, scores: dict, rate: float = 0.1, seed: int = 0, threshold: float = 0.5) -> dict:
-    """Several random pivots a round without rank order between them, as earlier parallel forms do."""
+    """Several random pivots a round without rank order between them, as earlier parallel forms do.
+
+    Who is drawn in a round follows from a hash; if nobody is, the smallest record left is the pivot.
+    """
     near = neighbours(p for p, s in scores.items() if s > threshold)
-    rng, left, cid = random.Random(seed), sorted(records), {}
+    left, cid, n = sorted(records), {}, 0
     while left:
-        drawn = [v for v in left if rng.random() < rate] or [left[0]]
+        drawn = {v for v in left if draw(seed, n, v) < rate} or {left[0]}
         for v in left:
-            mine = [p for p in drawn if p == v or p in near[v]]
-            if mine:
-                cid[v] = v if v in drawn else min(mine)
+            if v in drawn:
+                cid[v] = v
+            elif mine := near[v] & drawn:
+                cid[v] = min(mine)
         left = [v for v in left if v not in cid]
+        n += 1
     return cid
 
 
-def sampled_generalisation(records: list, book: Book, n_samples: int = 5, sample_size: int = 40, seed: int = 0) -> dict:
-    """Let the crowd judge the candidates of small samples, learn the score threshold, take the closure."""
-    rng = random.Random(seed)
-    for _ in range(n_samples):
-        s = set(rng.sample(sorted(records), min(sample_size, len(records))))
-        book.ask([p for p in book.scores if p[0] in s and p[1] in s])
-    told = sorted((book.scores[p], book.yes(p)) for p in book.asked)
+def score_cut(told) -> float:
+    """The score from which on a yes is the better guess, from (score, yes) of answered pairs; above 1 if never."""
     cut = 1.1
+    told = sorted(told)
     best = right = sum(not y for _, y in told)
-    for f, y in reversed(told):
+    for i in range(len(told) - 1, -1, -1):
+        f, y = told[i]
         right += 1 if y else -1
-        if right > best:
+        # equal scores fall on one side together
+        if right > best and (i == 0 or told[i - 1][0] < f):
             best, cut = right, f
+    return cut
+
+
+def sampled_generalisation(records: list, book: Book, n_samples: int = 5, sample_size: int = 40, seed: int = 0) -> dict:
+    """Let the crowd judge the candidates of small samples, learn the score threshold, take the closure."""
+    for i in range(n_samples):
+        s = set(sorted(records, key=lambda v: (draw(seed, "sample", i, v), v))[:sample_size])  # noqa: B023
+        book.ask([p for p in book.scores if p[0] in s and p[1] in s])
+    cut = score_cut([(book.scores[p], book.yes(p)) for p in book.asked])
     return closure(records, [p for p, s in book.scores.items() if s >= cut])
 
 

@@ -18,11 +18,15 @@ def with_cids(pairs: DataFrame, clusters: DataFrame) -> DataFrame:
     return pairs.join(side("a"), "a").join(side("b"), "b")
 
 
-def disagreement(clusters: DataFrame, pairs: DataFrame, score: str = "f") -> DataFrame:
+def disagreement(clusters: DataFrame, pairs: DataFrame, score: str = "f", scope: str = "all") -> DataFrame:
     """One row ``cost``: 1 - s for pairs together, s for pairs apart; pairs not listed have s = 0.
 
-    Equal to sum of s + pairs within clusters - 2 * sum of s within clusters.
+    Equal to sum of s + pairs within clusters - 2 * sum of s within clusters. ``scope`` "listed" counts the
+    listed pairs only: the asked ones, say, or all pairs with their machine scores, pruned or not.
     """
+    if scope == "listed":
+        apart = F.when(F.col("ca") == F.col("cb"), 1 - F.col(score)).otherwise(F.col(score))
+        return with_cids(pairs, clusters).agg(F.coalesce(F.sum(apart), F.lit(0.0)).alias("cost"))
     inside = clusters.groupBy("cid").agg(F.count("*").alias("n")).agg(F.coalesce(F.sum(_pairs_of(F.col("n"))), F.lit(0.0)).alias("within"))
     named = with_cids(pairs, clusters)
     edge = named.agg(F.coalesce(F.sum(score), F.lit(0.0)).alias("s"), F.coalesce(F.sum(F.when(F.col("ca") == F.col("cb"), F.col(score))), F.lit(0.0)).alias("t"))

@@ -5,8 +5,6 @@ Records are ``rid, tokens`` with distinct tokens; further columns are ignored.
 
 from __future__ import annotations
 
-import math
-
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -63,13 +61,16 @@ def candidates(records: DataFrame, tau: float = 0.3, metric: str = "jaccard", co
 
     Tokens are numbered by ascending document frequency and only each record's prefix is joined, as
     (token, record, length, place) without the token sets. A meeting counts only if the lengths and the
-    places still allow tau; pairs are made unique before the sets are fetched. Postings of tokens in more
-    than ``hot_share`` of the records are dealt over ``salts`` parts. Metrics other than Jaccard are
-    verified on the candidates of the Jaccard bound that they imply.
+    places still allow tau. A pair's meetings are counted as they are made one: with the places of the last
+    one, the count and the tokens behind it bound the overlap, and only pairs that can still reach tau have
+    their sets fetched. Postings of tokens in more than ``hot_share`` of the records are dealt over
+    ``salts`` parts. Metrics other than Jaccard are verified on the candidates of the Jaccard bound that
+    they imply.
     """
     if metric != "jaccard":
-        # dice > t iff jaccard > t / (2 - t); cosine or overlap above t only imply a shared token
-        bound = tau / (2 - tau) if metric == "dice" else 0.0
+        # dice > t iff jaccard > t / (2 - t); cosine above t makes the smaller set over t * t of the larger and
+        # jaccard over t * t; overlap above t only implies a shared token
+        bound = {"dice": tau / (2 - tau), "set_cosine": tau * tau * (1 - 1e-9)}.get(metric, 0.0)
         found = candidates(records, bound, salts=salts, hot_share=hot_share)
         x, y = _sides(records, "tokens")
         f = METRICS[metric](F.col("tokens_a"), F.col("tokens_b"))
@@ -94,17 +95,33 @@ def candidates(records: DataFrame, tau: float = 0.3, metric: str = "jaccard", co
     lengths = (F.col("nb") > t * F.col("na") - 1e-9) & (F.col("na") > t * F.col("nb") - 1e-9)
     # explode hides a side's size from the planner, so broadcasting is ruled out by hand
     pairs = x.hint("merge").join(y, ["token", "salt"]).where((F.col("a") < F.col("b")) & lengths & (rest > needed - 1e-9))
-    pairs = pairs.select("a", "b").distinct()
+    met = pairs.groupBy("a", "b").agg(F.first("na").alias("na"), F.first("nb").alias("nb"), F.count("*").alias("met"), F.max("pa").alias("pa"), F.max("pb").alias("pb"))
+    behind = F.least(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb")) - 1
+    pairs = met.where(F.col("met") + behind > needed - 1e-9).select("a", "b")
     sa, sb = (ordered.select(F.col("rid").alias(c), F.col("toks").alias(f"t{c}")) for c in "ab")
     f = jaccard(F.col("ta"), F.col("tb"))
     return pairs.join(sa, "a").join(sb, "b").select("a", "b", f.alias("f")).where(F.col("f") > tau)
 
 
+def _heads(records: DataFrame) -> DataFrame:
+    """``rid, tokens, head``: the smallest record with the same tokens."""
+    keyed = records.where(F.size("tokens") > 0).select("rid", F.sha2(F.array_join(F.array_sort("tokens"), "\x1f"), 256).alias("key"), "tokens")
+    return keyed.join(keyed.groupBy("key").agg(F.min("rid").alias("head")), "key").drop("key")
+
+
+def expand_identical(records: DataFrame, collapsed: DataFrame) -> DataFrame:
+    """All pairs behind those of ``candidates(.., collapse_identical=True)``: as many as the copies have, for small groups."""
+    names = materialise(_heads(records).select("rid", "head"), "heads")
+    side = lambda c: names.select(F.col("head").alias(c), F.col("rid").alias(f"r{c}"))
+    ends = [F.least("ra", "rb").alias("a"), F.greatest("ra", "rb").alias("b")]
+    across = collapsed.where("f < 1").join(side("a"), "a").join(side("b"), "b").select(*ends, "f")
+    within = side("a").join(side("b").withColumnRenamed("b", "a"), "a").where("ra < rb").select(*ends, F.lit(1.0).alias("f"))
+    return across.unionByName(within)
+
+
 def _collapsed(records: DataFrame, tau: float, salts: int, hot_share: float) -> DataFrame:
     """Identical token sets first, so that c copies cost one record; the copies' pairs are stars."""
-    keyed = records.where(F.size("tokens") > 0).select("rid", F.sha2(F.array_join(F.array_sort("tokens"), "\x1f"), 256).alias("key"), "tokens")
-    head = keyed.groupBy("key").agg(F.min("rid").alias("head"))
-    heads = keyed.join(head, "key")
+    heads = _heads(records)
     found = candidates(heads.where("rid = head").select("rid", "tokens"), tau, salts=salts, hot_share=hot_share)
     copies = heads.where("rid > head").select(F.col("head").alias("a"), F.col("rid").alias("b"), F.lit(1.0).alias("f"))
     return found.unionByName(copies)
@@ -148,8 +165,3 @@ def from_scores(scores: DataFrame, tau: float) -> DataFrame:
     """Candidates from a table (a, b, f) of another system: each unordered pair once, its largest f."""
     pairs = scores.where("a <> b").groupBy(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).agg(F.max("f").alias("f"))
     return pairs.where(F.col("f") > tau)
-
-
-def required_overlap(na: int, nb: int, tau: float) -> int:
-    """Fewest shared tokens with Jaccard strictly above tau."""
-    return math.floor(tau / (1 + tau) * (na + nb) + 1e-9) + 1

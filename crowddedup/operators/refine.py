@@ -8,14 +8,14 @@ merge gains 2 * (sum of fc across) - |C1| |C2|, and two clusters without a commo
 from __future__ import annotations
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from crowddedup.crowd.ledger import Ledger
-from crowddedup.operators import histogram, local
-from crowddedup.operators.graph import components, rank_greedy
+from crowddedup.operators import histogram, local, measures
+from crowddedup.operators.graph import components
 from crowddedup.operators.measures import with_cids
-from crowddedup.plans.ranking import row_numbers, running_totals
+from crowddedup.plans.ranking import running_totals
 from crowddedup.plans.scratch import materialise
 
 EPS = local.EPS
@@ -75,8 +75,8 @@ def apply_ops(clusters: DataFrame, ops: DataFrame) -> DataFrame:
     alone = ops.where("kind = 'split'").select("rid", F.lit(True).alias("alone"))
     moved = ops.where("kind = 'merge'").select(F.col("c2").alias("cid"), F.col("c1").alias("to"))
     rows = clusters.join(alone, "rid", "left").join(moved, "cid", "left")
-    # a record split off is named below all real names, so that it cannot meet its old cluster's
-    name = F.when(F.col("alone"), -F.col("rid") - 1).otherwise(F.coalesce("to", "cid"))
+    # ids may be any number, so a record split off gets a name of another kind until clusters are named again
+    name = F.when(F.col("alone"), F.concat(F.lit("alone:"), "rid")).otherwise(F.concat(F.lit("cluster:"), F.coalesce("to", "cid")))
     return smallest_names(rows.select("rid", name.alias("cid")))
 
 
@@ -156,27 +156,38 @@ def _free_rounds(clusters: DataFrame, pairs: DataFrame, blocks: DataFrame) -> Da
 
 
 def independent(ops: DataFrame) -> DataFrame:
-    """The operations a scan by falling ratio takes when each must be on clusters of its own."""
-    ranked = materialise(row_numbers(ops, [F.col("ratio").desc(), F.col("op_id")], "v"), "operations")
-    on = ranked.select("v", F.explode(F.array_compact(F.array("c1", "c2"))).alias("c"))
-    x, y = on.select("c", F.col("v").alias("lo")), on.select("c", F.col("v").alias("hi"))
-    taken = rank_greedy(ranked, x.join(y, "c").where("lo < hi").select("lo", "hi").distinct())
-    return ranked.join(taken, "v", "left_semi")
+    """The operations a scan by falling ratio takes when each must be on clusters of its own.
+
+    An operation that is the first on all its clusters is taken, those on its clusters go, and so on: an
+    aggregate over clusters and two joins a round, without a row for two operations that meet.
+    """
+    place = F.struct((-F.col("ratio")).alias("down"), "op_id")
+    every = materialise(ops, "operations")
+    on = every.select("op_id", place.alias("place"), F.explode(F.array_compact(F.array("c1", "c2"))).alias("c"))
+    on, taken = materialise(on, "open-operations"), None
+    while not on.isEmpty():
+        first = on.groupBy("c").agg(F.min("place").alias("first"))
+        told = on.join(first, "c").groupBy("op_id").agg(F.every(F.col("place") == F.col("first")).alias("wins"))
+        won = materialise(told.where("wins").select("op_id"), "taken")
+        taken = won if taken is None else taken.unionByName(won)
+        used = on.join(won, "op_id", "left_semi").select("c").distinct()
+        lost = on.join(used, "c", "left_semi").select("op_id").distinct()
+        on = materialise(on.join(lost, "op_id", "left_anti"), "open-operations")
+    return every if taken is None else every.join(taken, "op_id", "left_semi")
 
 
 def pack_independent(ops: DataFrame, limit: float) -> DataFrame:
     """Independent gaining operations by falling ratio while the cost before each is below the limit."""
     paid = ops.where((F.col("cost") > 0) & (F.col("est_benefit") > EPS))
     taken = independent(paid)
-    summed = running_totals(taken, [F.col("v")], {"upto": F.col("cost")})
-    return summed.where(F.col("upto") - F.col("cost") < limit).drop("upto", "v")
+    summed = running_totals(taken, [F.desc("ratio"), F.col("op_id")], {"upto": F.col("cost")})
+    return summed.where(F.col("upto") - F.col("cost") < limit).drop("upto")
 
 
-def conflicts(ops: DataFrame) -> DataFrame:
-    """Pairs of operations that touch a common cluster."""
-    on = ops.select("op_id", F.explode(F.array_compact(F.array("c1", "c2"))).alias("c"))
-    x, y = on.withColumnRenamed("op_id", "o1"), on.withColumnRenamed("op_id", "o2")
-    return x.join(y, "c").where("o1 < o2").select("o1", "o2").distinct()
+def are_independent(ops: DataFrame) -> bool:
+    """Whether no cluster is touched by two of the operations."""
+    on = ops.select(F.explode(F.array_compact(F.array("c1", "c2"))).alias("c"))
+    return on.groupBy("c").count().where("count > 1").isEmpty()
 
 
 def budget(n: int, n_clusters: int, n_unknown: int, x: float = 8) -> float:
@@ -208,7 +219,8 @@ def refine_batched(clusters: DataFrame, cand: DataFrame, ledger: Ledger, x: floa
         pairs = materialise(pair_view(cand, ledger, estimator, m), "pairs")
         clusters = materialise(free_phase(clusters, pairs, blocks), "clusters")
         unknown = total - (ledger.asked.count() if ledger.batches else 0)
-        limit = budget(n, clusters.select("cid").distinct().count(), unknown, x)
+        n_clusters = clusters.select("cid").distinct().count()
+        limit = budget(n, n_clusters, unknown, x)
         ops = all_ops(clusters, pairs)
         chosen = materialise(pack_independent(ops, limit), "operations")
         if chosen.isEmpty():
@@ -216,10 +228,12 @@ def refine_batched(clusters: DataFrame, cand: DataFrame, ledger: Ledger, x: floa
         asked = ledger.ask(pairs_of(chosen, clusters, pairs))
         # exact benefits: all pairs of the chosen operations are answered now
         again = all_ops(clusters, materialise(pair_view(cand, ledger, "machine"), "pairs")).join(chosen.select("op_id"), "op_id", "left_semi")
-        good = materialise(again.where(F.col("exact_benefit") > EPS), "operations")
-        applied = good.count()
-        row = chosen.agg(F.count("*"), F.sum("est_benefit") / F.sum("cost")).first()
-        history.append({"ops": row[0], "applied": applied, "asked": asked, "limit": limit, "psi": row[1]})
+        again = materialise(again, "operations")
+        good = again.where(F.col("exact_benefit") > EPS)
+        exact, applied = again.agg(F.sum("exact_benefit"), F.count_if(F.col("exact_benefit") > EPS)).first()
+        n_ops, benefit, cost = chosen.agg(F.count("*"), F.sum("est_benefit"), F.sum("cost")).first()
+        row = {"ops": n_ops, "applied": applied, "asked": asked, "benefit": benefit, "exact_benefit": exact, "cost": cost, "psi": measures.overall_ratio(chosen).first()[0]}
+        history.append(row | {"most": local.most_questions(n, n_clusters), "unknown": unknown, "limit": limit})
         if applied:
             clusters = materialise(apply_ops(clusters, good), "clusters")
         elif stop == "algorithm":
@@ -233,7 +247,7 @@ def refine_sequential(clusters: DataFrame, cand: DataFrame, ledger: Ledger, esti
     while True:
         pairs = materialise(pair_view(cand, ledger, estimator, m), "pairs")
         clusters = materialise(free_phase(clusters, pairs, blocks), "clusters")
-        best = materialise(all_ops(clusters, pairs).where("cost > 0").orderBy(F.desc("ratio"), "op_id").limit(1), "operations")
+        best = materialise(best_op(all_ops(clusters, pairs)), "operations")
         row = best.first()
         if row is None or row["est_benefit"] <= EPS:
             return clusters
@@ -245,4 +259,4 @@ def refine_sequential(clusters: DataFrame, cand: DataFrame, ledger: Ledger, esti
 
 def best_op(ops: DataFrame) -> DataFrame:
     """The operation a sequential refinement would ask next."""
-    return ops.where("cost > 0").withColumn("_r", F.row_number().over(Window.orderBy(F.desc("ratio"), "op_id"))).where("_r = 1").drop("_r")
+    return ops.where("cost > 0").orderBy(F.desc("ratio"), "op_id").limit(1)

@@ -9,7 +9,9 @@ from __future__ import annotations
 _U = "(('0x' || substr(md5({}), 1, 8))::UBIGINT / 4294967296.0)"
 
 _DOC = r"doc_rec AS (SELECT doc_id AS rid, list_distinct(regexp_extract_all(lower(text), '[\p{L}\p{N}]+')) AS tokens FROM documents)"
-_PART = "part_rec AS (SELECT p_partkey AS rid, p_name, p_brand, p_type, list_distinct(list_filter(list_concat(string_split(lower(p_name), ' '), [lower(p_brand), lower(p_type)]), lambda t: t <> '')) AS tokens FROM part WHERE p_partkey < 320)"
+_ALL_PARTS = "all_rec AS (SELECT p_partkey AS rid, p_name, p_brand, p_type, list_distinct(list_filter(list_concat(string_split(lower(p_name), ' '), [lower(p_brand), lower(p_type)]), lambda t: t <> '')) AS tokens FROM part)"
+_PART = """entry AS (SELECT min(p_partkey) AS rid, p_name, p_brand, arg_min(p_type, p_partkey) AS p_type, lower(p_name || ' ' || substr(p_brand, 7)) AS low FROM part GROUP BY p_name, p_brand),
+part_rec AS (SELECT rid, p_name, p_brand, p_type, list_distinct(list_concat(list_transform(range(1, length(low) - 1), lambda i: substr(low, i, 3)), [lower(p_brand), lower(p_type)])) AS tokens FROM entry)"""
 
 
 def _cand(rec: str, tau: float = 0.3) -> str:
@@ -34,6 +36,7 @@ def _votes(n: int, hard: float, eh: float, ee: float) -> str:
 
 _DENSE3, _DENSE5 = _votes(3, 0.35, 0.5, 0.085), _votes(5, 0.31, 0.5, 0.08)
 _SPARSE3, _MEDIUM3 = _votes(3, 0.01, 0.5, 0.003), _votes(3, 0.15, 0.5, 0.018)
+_SPARSE5, _MEDIUM5 = _votes(5, 0.002, 0.5, 0.001), _votes(5, 0.08, 0.5, 0.011)
 
 _PART_BASE = f"{_PART}, {_cand('part_rec')}, {_PART_TRUTH}, {_DENSE3}"
 _DOC_BASE = f"{_DOC}, {_cand('doc_rec')}, {_DOC_TRUTH}, {_SPARSE3}"
@@ -95,15 +98,76 @@ def _closure(base: str, rec: str, where: str) -> str:
 go AS (SELECT rid, rid AS r FROM {rec} UNION SELECT go.rid, l.d FROM go JOIN l ON l.s = go.r) SELECT rid, min(r) AS cid FROM go GROUP BY rid"""
 
 
-_VOTES_T = f"""v AS (SELECT event_id, user_id AS worker, event_id % 206 AS pair, {_U.format("concat_ws('|', '7', event_id % 206, user_id)")} >= 0.2 AS vote, ts::TIMESTAMP AS t FROM events)"""
+_VOTES_T = f"""{_DOC}, {_cand('doc_rec')}, pairs AS (SELECT greatest(1, count(*)) AS n FROM cand),
+v AS (SELECT event_id, user_id AS worker, event_id % n AS pair, {_U.format("concat_ws('|', '7', event_id % n, user_id)")} >= 0.2 AS vote, ts::TIMESTAMP AS t FROM events, pairs)"""
 _TS = "strftime({}, '%Y-%m-%d %H:%M:%S')"
 _DOCS_DUP = f"WITH RECURSIVE {_DOC}, {_cand('doc_rec')}, {_DOC_TRUTH}, rows AS (SELECT d.doc_id AS rid, lang, source, entity_id AS cid FROM documents d JOIN truth t ON t.rid = d.doc_id)"
 _DUP = "count(*) AS n, count(*) FILTER (rid <> cid) AS n_dup, round(count(*) FILTER (rid <> cid) / count(*)::DOUBLE, 6) AS dup_rate"
 _PAIR_COST = """(SELECT sum(CASE WHEN x.cid = y.cid THEN 1 - coalesce(e.{s}, 0) ELSE coalesce(e.{s}, 0) END) FROM clusters x JOIN clusters y ON x.rid < y.rid LEFT JOIN answers e ON e.a = x.rid AND e.b = y.rid)"""
 
+
+
+def _soundex(name: str) -> str:
+    """First letter and three codes; what is no letter parts equal codes, H and W do not."""
+    codes = f"translate(regexp_replace(upper({name}), '[^A-Z]', '0', 'g'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', '01230127022455012623017202')"
+    line = f"string_split(substr({codes}, 1, 1) || replace(substr({codes}, 2), '7', ''), '')"
+    return f"(substr(upper({name}), 1, 1) || rpad(substr(array_to_string(list_filter({line}, lambda x, i: i > 1 AND x <> '0' AND x <> {line}[i - 1]), ''), 1, 3), 3, '0'))"
+
+
+def _profile(name: str, base: str, rec: str, votes3: str, votes5: str) -> str:
+    def error(k: int, votes: str) -> str:
+        return f"""(WITH RECURSIVE {base}, {votes}, m AS (SELECT a, b, same, count(*) FILTER (vote) * 2 > count(*) AS yes FROM votes GROUP BY a, b, same)
+SELECT (SELECT round(avg((vote <> same)::INT), 6) FROM votes) AS vote_error_{k}, (SELECT round(avg((yes <> same)::INT), 6) FROM m) AS majority_error_{k})"""
+
+    return f"""SELECT * FROM (WITH RECURSIVE {base}, size AS (SELECT count(*) AS n FROM {rec}), t AS (SELECT entity_id, count(*) AS n FROM truth GROUP BY entity_id)
+SELECT '{name}' AS workload, (SELECT count(*) FROM t) AS entities, (SELECT n FROM size) AS records, (SELECT count(*) FROM cand) AS candidates,
+       round(2.0::DOUBLE * (SELECT count(*) FROM cand) / (SELECT n * (n - 1) FROM size), 6) AS density,
+       round((SELECT count(*) FROM cand JOIN truth x ON x.rid = a JOIN truth y ON y.rid = b AND y.entity_id = x.entity_id) / (SELECT sum(n * (n - 1) / 2) FROM t)::DOUBLE, 6) AS recall), {error(3, votes3)}, {error(5, votes5)}"""
+
+
+#: Places in the order of the whole text and of the sorted tokens; neighbours are up to nine places apart.
+_NEAR = """line AS (SELECT rid, row_number() OVER (ORDER BY lower(coalesce(text, '')), rid) AS r1, row_number() OVER (ORDER BY array_to_string(list_sort(tokens), ' '), rid) AS r2 FROM doc_rec JOIN documents ON doc_id = rid),
+near AS (SELECT least(x.rid, y.rid) AS a, greatest(x.rid, y.rid) AS b FROM line x JOIN line y ON y.r1 BETWEEN x.r1 + 1 AND x.r1 + 9
+  UNION SELECT least(x.rid, y.rid), greatest(x.rid, y.rid) FROM line x JOIN line y ON y.r2 BETWEEN x.r2 + 1 AND x.r2 + 9)"""
+_SAMPLED = f"""drawn AS (SELECT k, rid, row_number() OVER (PARTITION BY k ORDER BY {_U.format("'0|sample|' || k || '|' || rid")}, rid) AS r FROM doc_rec, range(5) t(k)),
+told AS (SELECT DISTINCT e.a, e.b, e.f, 2 * n_yes > n_votes AS yes FROM answers e JOIN drawn x ON x.rid = a AND x.r <= 200 JOIN drawn y ON y.rid = b AND y.k = x.k AND y.r <= 200),
+cuts AS (SELECT c.f AS cut, count(*) FILTER ((t.f >= c.f) = t.yes) AS good FROM (SELECT DISTINCT f FROM told) c, told t GROUP BY c.f UNION ALL SELECT 1.1, count(*) FILTER (NOT yes) FROM told),
+best AS (SELECT arg_max(cut, (good, cut)) AS cut FROM cuts)"""
+#: One pair after the other by falling score, with a list of labels and a list of label pairs known to differ.
+_DEDUCED = f"""WITH RECURSIVE {_DOC_BASE}, place AS (SELECT rid, row_number() OVER (ORDER BY rid) AS p FROM doc_rec),
+line AS (SELECT list({{'x': x.p, 'y': y.p, 'yes': 2 * n_yes > n_votes}} ORDER BY f DESC, a, b) AS ps, count(*) AS n FROM answers JOIN place x ON x.rid = a JOIN place y ON y.rid = b),
+walk AS (SELECT 0::BIGINT AS i, (SELECT list(p ORDER BY p) FROM place) AS lab, []::BIGINT[] AS no UNION ALL
+  SELECT i + 1, CASE WHEN fresh AND yes THEN list_transform(lab, lambda z: CASE WHEN z = hi THEN lo ELSE z END) ELSE lab END,
+    CASE WHEN fresh AND NOT yes THEN list_append(no, lo * 10000000 + hi)
+         WHEN fresh THEN list_transform(no, lambda k: least(CASE WHEN k // 10000000 = hi THEN lo ELSE k // 10000000 END, CASE WHEN k % 10000000 = hi THEN lo ELSE k % 10000000 END) * 10000000
+                                                    + greatest(CASE WHEN k // 10000000 = hi THEN lo ELSE k // 10000000 END, CASE WHEN k % 10000000 = hi THEN lo ELSE k % 10000000 END)) ELSE no END
+  FROM (SELECT *, lo <> hi AND NOT list_contains(no, lo * 10000000 + hi) AS fresh
+        FROM (SELECT i, lab, no, ps[i + 1].yes AS yes, least(lab[ps[i + 1].x], lab[ps[i + 1].y]) AS lo, greatest(lab[ps[i + 1].x], lab[ps[i + 1].y]) AS hi FROM walk, line WHERE i < n))),
+last AS (SELECT lab FROM walk, line WHERE i = n),
+named AS (SELECT unnest(lab) AS c, generate_subscripts(lab, 1) AS p FROM last)
+SELECT x.rid, y.rid AS cid FROM named JOIN place x USING (p) JOIN place y ON y.p = c"""
+#: Rounds of hash draws over a list of assignments; places without a neighbour are alone.
+_PARALLEL = f"""WITH RECURSIVE {_PART}, {_cand('part_rec')}, place AS (SELECT rid, row_number() OVER (ORDER BY rid) AS p FROM part_rec),
+link AS (SELECT x.p AS s, y.p AS d FROM cand JOIN place x ON x.rid = a JOIN place y ON y.rid = b WHERE f > 0.5),
+near AS (SELECT p, rid, coalesce(list(d) FILTER (d IS NOT NULL), []) AS nb FROM place LEFT JOIN (SELECT s, d FROM link UNION ALL SELECT d, s FROM link) ON s = p GROUP BY p, rid),
+lists AS (SELECT list(nb ORDER BY p) AS nbs, list(rid ORDER BY p) AS rids, count(*) AS n FROM near),
+walk AS (SELECT 0::BIGINT AS k, list_transform(nbs, lambda x, i: CASE WHEN len(x) = 0 THEN i ELSE 0 END)::BIGINT[] AS got FROM lists UNION ALL
+  SELECT k + 1, list_transform(got, lambda z, i: CASE WHEN z <> 0 THEN z WHEN list_contains(drawn, i) THEN i ELSE coalesce(list_min(list_filter(drawn, lambda d: list_contains(nbs[i], d))), 0) END)::BIGINT[]
+  FROM (SELECT k, got, nbs, CASE WHEN len(picked) > 0 THEN picked ELSE [list_position(got, 0)::BIGINT] END AS drawn
+        FROM (SELECT k, got, nbs, list_filter(range(1, n + 1), lambda i: got[i] = 0 AND {_U.format("'0|' || k || '|' || rids[i]")} < 0.3) AS picked FROM walk, lists WHERE list_contains(got, 0)))),
+last AS (SELECT got FROM walk WHERE NOT list_contains(got, 0)),
+named AS (SELECT unnest(got) AS c, generate_subscripts(got, 1) AS p FROM last)
+SELECT x.rid, y.rid AS cid FROM named JOIN place x USING (p) JOIN place y ON y.p = c"""
+
+#: The worked example's end, by hand: the fourth record is split off and joins the last two, for a question each.
+_EXAMPLE_END = "SELECT * FROM (VALUES (1::BIGINT, 1::BIGINT, 8), (2, 1, 8), (3, 1, 8), (4, 4, 8), (5, 4, 8), (6, 4, 8)) t(rid, cid, asked)"
+
 ORACLE_SQL: dict[str, str] = {
     "doc_tokens": f"WITH {_DOC} SELECT rid, len(tokens)::INT AS n_tok, array_to_string(list_sort(tokens), ' ') AS tokens FROM doc_rec",
-    "part_tokens": f"WITH {_PART.replace(' WHERE p_partkey < 320', '')} SELECT rid, len(tokens)::INT AS n_tok, array_to_string(list_sort(tokens), ' ') AS tokens FROM part_rec",
+    "part_tokens": f"WITH {_ALL_PARTS} SELECT rid, len(tokens)::INT AS n_tok, array_to_string(list_sort(tokens), ' ') AS tokens FROM all_rec",
+    "catalogue_tokens": f"WITH {_PART} SELECT rid, len(tokens)::INT AS n_tok, array_to_string(list_sort(tokens), '|') AS tokens FROM part_rec",
+    "candidates_part_dense_large": f"WITH {_ALL_PARTS}, {_cand('all_rec')} SELECT a, b, round(f, 6) AS f FROM cand",
+    "entities_part_dense_large": f"WITH {_ALL_PARTS}, t AS (SELECT count(*) AS n FROM all_rec GROUP BY p_name, p_brand, p_type) SELECT n AS size, count(*) AS n_clusters FROM t GROUP BY n",
     "token_document_frequency": f"WITH {_DOC} SELECT token, count(*) AS df FROM (SELECT unnest(tokens) AS token FROM doc_rec) GROUP BY token",
     "qgram_and_shingle_counts": r"""WITH t AS (SELECT item_id, lower(text) AS low, regexp_extract_all(lower(text), '[\p{L}\p{N}]+') AS w FROM benchmark)
 SELECT item_id, len(list_distinct(list_transform(range(1, length(low) - 1), lambda i: substr(low, i, 3))))::INT AS n_qgrams,
@@ -119,7 +183,8 @@ SELECT item_id, len(list_distinct(list_transform(range(1, length(low) - 1), lamb
 {_cand('turn_rec', 0.25)} SELECT a, b, round(f, 6) AS f FROM cand""",
     "candidates_from_scores": f"WITH {_PART}, {_cand('part_rec')} SELECT a, b, round(f, 6) AS f FROM cand WHERE f > 0.5",
     "ask_all_pairs_cost": f"""SELECT * FROM (WITH {_PART}, {_cand('part_rec')} SELECT 'dense' AS workload, (SELECT count(*) * (count(*) - 1) // 2 FROM part_rec) AS all_pairs, (SELECT count(*) FROM cand) AS candidates)
-UNION ALL SELECT * FROM (WITH {_DOC}, {_cand('doc_rec')} SELECT 'sparse', (SELECT count(*) * (count(*) - 1) // 2 FROM doc_rec), (SELECT count(*) FROM cand))""",
+UNION ALL SELECT * FROM (WITH {_DOC}, {_cand('doc_rec')} SELECT 'sparse', (SELECT count(*) * (count(*) - 1) // 2 FROM doc_rec), (SELECT count(*) FROM cand))
+UNION ALL SELECT * FROM (WITH {_ALL_PARTS}, {_cand('all_rec')} SELECT 'dense_large', (SELECT count(*) * (count(*) - 1) // 2 FROM all_rec), (SELECT count(*) FROM cand))""",
     "sim_dice": _metric("2 * c / (na + nb)"),
     "sim_overlap": _metric("c / least(na, nb)"),
     "sim_set_cosine": _metric("c / sqrt(na::DOUBLE * nb)"),
@@ -129,8 +194,9 @@ SELECT a, b, round(sum(w * w) / (any_value(p.n) * any_value(q.n)), 6) AS f FROM
 JOIN norm p ON p.rid = a JOIN norm q ON q.rid = b GROUP BY a, b""",
     "sim_edit": f"WITH {_SUPPLIER} SELECT a, b, round(1 - levenshtein(na, nb)::DOUBLE / greatest(length(na), length(nb)), 6) AS f FROM named",
     "sim_jaro_winkler": f"WITH {_SUPPLIER} SELECT a, b, round(jaro_winkler_similarity(na, nb), 6) AS f FROM named",
+    "sim_soundex": f"WITH {_SUPPLIER} SELECT a, b, {_soundex('na')} = {_soundex('nb')} AS same FROM named",
     "sim_vector_topk": """WITH s AS (SELECT q.vec_id AS query_id, c.vec_id, round(list_dot_product(q.embedding::DOUBLE[], c.embedding::DOUBLE[]) / sqrt(list_dot_product(q.embedding::DOUBLE[], q.embedding::DOUBLE[]) * list_dot_product(c.embedding::DOUBLE[], c.embedding::DOUBLE[])), 6) AS f
-FROM embeddings q JOIN embeddings c ON q.vec_id < 10 AND c.vec_id <> q.vec_id)
+FROM embeddings q JOIN embeddings c ON q.vec_id % 50 = 0 AND c.vec_id <> q.vec_id)
 SELECT query_id, vec_id, f FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY f DESC, vec_id) AS r FROM s) WHERE r <= 5""",
     "sorted_neighbourhood_pairs": f"""WITH {_PART}, line AS (SELECT rid, row_number() OVER (ORDER BY concat_ws(' ', p_name, p_brand, p_type) COLLATE "C", rid) AS r FROM part_rec)
 SELECT DISTINCT least(x.rid, y.rid) AS a, greatest(x.rid, y.rid) AS b FROM line x JOIN line y ON y.r BETWEEN x.r + 1 AND x.r + 4""",
@@ -147,6 +213,15 @@ SELECT {k}::INT AS workers, (SELECT round(avg((vote <> same)::INT), 6) FROM vote
 SELECT batch_no::INT AS batch_no, hit_no, count(*)::INT AS n, arg_min(a, (a, b)) AS first_a, arg_min(b, (a, b)) AS first_b FROM p GROUP BY ALL""",
     "hit_cost": f"WITH {_PART_BASE}, {_THIRD}, p AS (SELECT batch_no, ceil(count(*) / 20.0)::BIGINT AS n FROM third GROUP BY batch_no) SELECT sum(n)::BIGINT AS hits, (sum(n) * 6 / 100.0)::DOUBLE AS dollars FROM p",
     "qualified_workers": "SELECT user_id AS worker FROM events GROUP BY user_id HAVING count(*) >= 5 AND count(*) FILTER (value >= 0) >= 0.5 * count(*)",
+    "workload_profile": " UNION ALL ".join(
+        _profile(n, b, r, v3, v5)
+        for n, b, r, v3, v5 in (
+            ("dense", f"{_PART}, {_cand('part_rec')}, {_PART_TRUTH}", "part_rec", _DENSE3, _DENSE5),
+            ("sparse", f"{_DOC}, {_cand('doc_rec')}, {_DOC_TRUTH}", "doc_rec", _SPARSE3, _SPARSE5),
+            ("medium", f"{_DOC}, {_cand('doc_rec')}, {_DOC_TRUTH}", "doc_rec", _MEDIUM3, _MEDIUM5),
+            ("dense_large", f"{_ALL_PARTS}, {_cand('all_rec')}, truth AS (SELECT rid, min(rid) OVER (PARTITION BY p_name, p_brand, p_type) AS entity_id FROM all_rec)", "all_rec", _DENSE3, _DENSE5),
+        )
+    ),
     "unasked_candidates": f"WITH {_PART_BASE}, {_THIRD} SELECT a, b FROM third WHERE batch_no <> 1",
     "asked_records": f"WITH {_PART_BASE}, {_THIRD} SELECT a AS rid FROM third WHERE batch_no = 1 UNION SELECT b FROM third WHERE batch_no = 1",
     "permutation_rank": "SELECT doc_id AS rid, row_number() OVER (ORDER BY md5('0|' || doc_id), doc_id) AS rank FROM documents",
@@ -182,11 +257,21 @@ scan AS (SELECT 0::BIGINT AS i, []::BIGINT[] AS used, 0::BIGINT AS spent, []::BI
   FROM (SELECT scan.*, os, spent < 40 AND NOT list_has_any(used, os[i + 1].cs) AS ok FROM scan, line WHERE i < n))
 SELECT op_id, round(est_benefit, 6) AS est_benefit, cost, round(ratio, 6) AS ratio FROM paid WHERE i IN (SELECT unnest(taken) FROM scan, line WHERE scan.i = n)""",
     "ask_all_closure_documents": _closure(f"{_DOC}, {_cand('doc_rec')}, {_DOC_TRUTH}, {_MEDIUM3}", "doc_rec", "2 * n_yes > n_votes"),
+    "ask_all_pivot_documents": f"WITH RECURSIVE {_DOC}, {_cand('doc_rec')}, {_DOC_TRUTH}, {_MEDIUM3}, {_edges('doc_rec')}, {_PIVOTS} SELECT rid, cid FROM clusters",
+    "ask_all_sorted_neighbourhood_documents": _closure(f"{_DOC_BASE}, {_NEAR}", "doc_rec", "2 * n_yes > n_votes AND EXISTS (SELECT 1 FROM near WHERE near.a = answers.a AND near.b = answers.b)"),
+    "sampled_generalisation_documents": _closure(f"{_DOC_BASE}, {_SAMPLED}", "doc_rec", "f >= (SELECT cut FROM best)"),
+    "transitive_by_score_serial_documents": _DEDUCED,
+    "transitive_by_score_documents": _DEDUCED,
+    "machine_parallel_pivot_part": _PARALLEL,
     "machine_only_closure": _closure(_PART_BASE, "part_rec", "f > 0.5"),
     "machine_only_pivot": f"WITH RECURSIVE {_DOC_BASE.replace(_SPARSE3, 'answers AS (SELECT a, b, f, (f > 0.5)::INT AS n_yes, 1 AS n_votes FROM cand)')}, {_edges('doc_rec')}, {_PIVOTS} SELECT rid, cid FROM clusters",
     "example_optimal_partition": "SELECT 2.85::DOUBLE AS cost, 'abc|def' AS parts",
     "example_waste_cases": "SELECT * FROM (VALUES (1::BIGINT, 0::BIGINT, 0::BIGINT, 3::BIGINT), (2, 2, 2, 6), (3, 1, 3, 7), (4, 2, 5, 9), (5, 0, 5, 9), (6, 0, 5, 9)) t(rank, w, cum_w, cum_edges)",
     "example_full_run": "SELECT * FROM (VALUES (1::BIGINT, 1::BIGINT, 6), (2, 1, 6), (3, 1, 6), (4, 1, 6), (5, 5, 6), (6, 5, 6)) t(rid, cid, asked)",
+    "example_refine_batched": _EXAMPLE_END,
+    "example_refine_sequential": _EXAMPLE_END,
+    "example_refine_batches": """SELECT * FROM (VALUES (1, 1::BIGINT, 1::BIGINT, 1::BIGINT, 0.94::DOUBLE, 1.0::DOUBLE, 1::BIGINT, 0.94::DOUBLE, 9.0::DOUBLE, 3::BIGINT, 0.375::DOUBLE),
+  (2, 1, 1, 1, 1.0, 1.2, 1, 1.0, 6.0, 2, 0.25)) t(batch, ops, applied, asked, benefit, exact_benefit, cost, psi, most, unknown, budget)""",
     "golden_part": f"""WITH {_PART}, {_PART_TRUTH}, r AS (SELECT entity_id AS cid, p.*, concat_ws(' ', p_name, p_brand, p_type) AS text FROM part_rec p JOIN truth USING (rid)),
 m AS (SELECT cid, p_brand, count(*) AS n FROM r GROUP BY ALL), t AS (SELECT cid, p_type, count(*) AS n FROM r GROUP BY ALL)
 SELECT cid, count(*) AS n_records, min(p_name) AS p_name, (SELECT arg_min(p_brand, (-n, p_brand)) FROM m WHERE m.cid = r.cid) AS p_brand,
@@ -216,7 +301,8 @@ SELECT {_TS.format('s')} AS from_ts, {_TS.format('s + INTERVAL 2 DAY')} AS to_ts
     "worker_sessions": f"""WITH {_VOTES_T}, g AS (SELECT *, coalesce(t >= lag(t) OVER (PARTITION BY worker ORDER BY t) + INTERVAL 12 HOUR, true) AS fresh FROM v),
 s AS (SELECT *, sum(fresh::INT) OVER (PARTITION BY worker ORDER BY t ROWS UNBOUNDED PRECEDING) AS k FROM g)
 SELECT {_TS.format('min(t)')} AS from_ts, {_TS.format('max(t) + INTERVAL 12 HOUR')} AS to_ts, worker, count(*) AS n_votes, count(*) FILTER (vote) AS n_yes FROM s GROUP BY worker, k""",
-    "late_votes": f"""WITH {_VOTES_T}, m AS (SELECT *, max(t) OVER (ORDER BY event_id ROWS UNBOUNDED PRECEDING) AS newest FROM v)
+    "late_votes": f"""WITH {_VOTES_T}, arrived AS (SELECT * REPLACE (CASE WHEN event_id % 10 = 0 THEN 10 * (event_id + 40) + 1 ELSE 10 * event_id END AS event_id) FROM v),
+m AS (SELECT *, max(t) OVER (ORDER BY event_id ROWS UNBOUNDED PRECEDING) AS newest FROM arrived)
 SELECT event_id, worker, pair, {_TS.format('t')} AS answered_at FROM m WHERE epoch(date_trunc('second', newest)) - epoch(date_trunc('second', t)) > 3600""",
     "votes_once_per_worker": f"""WITH {_VOTES_T} SELECT event_id, worker, pair, vote, {_TS.format('t')} AS answered_at
 FROM (SELECT *, row_number() OVER (PARTITION BY worker, pair ORDER BY t, event_id) AS r FROM v) WHERE r = 1""",

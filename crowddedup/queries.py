@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from crowddedup import experiments, workloads
@@ -91,6 +91,21 @@ def candidates_documents(spark, sf_dir):
     return _rounded(workload(spark, sf_dir, "sparse").candidates)
 
 
+@query
+def catalogue_tokens(spark, sf_dir):
+    return workloads.catalogue_records(spark, sf_dir).select("rid", "n_tok", F.array_join(F.array_sort("tokens"), "|").alias("tokens"))
+
+
+@query
+def candidates_part_dense_large(spark, sf_dir):
+    return _rounded(workload(spark, sf_dir, "dense_large").candidates)
+
+
+@query
+def entities_part_dense_large(spark, sf_dir):
+    return measures.cluster_sizes(workload(spark, sf_dir, "dense_large").truth.withColumnRenamed("entity_id", "cid"))
+
+
 @query
 def candidates_part_dense(spark, sf_dir):
     return _rounded(workload(spark, sf_dir, "dense").candidates)
@@ -174,11 +189,9 @@ def sim_soundex(spark, sf_dir):
 
 @query
 def sim_vector_topk(spark, sf_dir):
+    """The five most similar rows of every row whose id is divisible by 50."""
     v = table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
-    q = F.broadcast(v.where("vec_id < 10").select(F.col("vec_id").alias("query_id"), F.col("embedding").alias("q")))  # ten rows
-    scored = v.join(q, F.col("vec_id") != F.col("query_id")).select("query_id", "vec_id", F.round(similarity.cosine(F.col("q"), F.col("embedding")), 6).alias("f"))
-    best = scored.groupBy("query_id").agg(F.slice(F.array_sort(F.collect_list(F.struct((-F.col("f")).alias("down"), "vec_id", "f"))), 1, 5).alias("best"))
-    return best.select("query_id", F.explode("best").alias("r")).select("query_id", "r.vec_id", "r.f")
+    return similarity.cosine_top_k(v, v.where("vec_id % 50 = 0"), 5).select("query_id", "vec_id", "f")
 
 
 @query
@@ -190,8 +203,8 @@ def sorted_neighbourhood_pairs(spark, sf_dir):
 def topk_similar_documents(spark, sf_dir):
     c = workload(spark, sf_dir, "sparse").candidates
     sym = c.select(F.col("a").alias("rid"), F.col("b").alias("other"), "f").unionByName(c.select(F.col("b").alias("rid"), F.col("a").alias("other"), "f"))
-    best = sym.groupBy("rid").agg(F.slice(F.array_sort(F.collect_list(F.struct((-F.col("f")).alias("down"), "other", "f"))), 1, 3).alias("best"))
-    return _rounded(best.select("rid", F.posexplode("best").alias("place", "r")).select("rid", (F.col("place") + 1).alias("place"), "r.other", "r.f"))
+    order = Window.partitionBy("rid").orderBy(F.desc("f"), "other")  # limited before the shuffle, too
+    return _rounded(sym.withColumn("place", F.row_number().over(order)).where("place <= 3").select("rid", "place", "other", "f"))
 
 
 @query
@@ -371,7 +384,7 @@ def pivot_batches(spark, sf_dir):
 @query
 def pivot_iterations_by_epsilon(spark, sf_dir):
     w = workload(spark, sf_dir, "dense")
-    return experiments.run_grid(w, [r for e in (0.0, 0.1, 0.4, 0.8) for r in experiments.repeat("pivot_adaptive", range(2), eps=e)])
+    return experiments.run_grid(w, [r for e in (0.0, 0.1, 0.2, 0.4, 0.8) for r in experiments.repeat("pivot_adaptive", eps=e)])
 
 
 # ---------------------------------------------------------------- measures
@@ -476,7 +489,15 @@ def dedup_three_phase_sequential_refine(spark, sf_dir):
 
 @query
 def refine_batch_history(spark, sf_dir):
-    return experiments.run_grid(workload(spark, sf_dir, "dense"), experiments.repeat("main", range(2)))
+    """A row per refinement batch of the main method: operations, benefits estimated and exact, cost, ratio, budget."""
+    return _rounded(experiments.batch_history(workload(spark, sf_dir, "dense")))
+
+
+@query
+def refine_stop_rules(spark, sf_dir):
+    """The main method ending at the first batch without a gain, and when nothing promises one."""
+    runs = [r for stop in ("algorithm", "prose") for r in experiments.repeat("main", stop=stop)]
+    return experiments.averages(experiments.run_grid(workload(spark, sf_dir, "dense"), runs))
 
 
 # ---------------------------------------------------------------- baselines and experiments
@@ -494,6 +515,12 @@ def ask_all_closure_documents(spark, sf_dir):
     return baselines.ask_all(w.records, w.candidates, ReplayCrowd(answered(spark, sf_dir, "medium")), "closure")[0]
 
 
+@query
+def ask_all_pivot_documents(spark, sf_dir):
+    w = workload(spark, sf_dir, "medium")
+    return baselines.ask_all(w.records, w.candidates, ReplayCrowd(answered(spark, sf_dir, "medium")), "pivot")[0]
+
+
 @query
 def ask_all_full_refine_documents(spark, sf_dir):
     w = workload(spark, sf_dir, "medium")
@@ -503,7 +530,7 @@ def ask_all_full_refine_documents(spark, sf_dir):
 @query
 def ask_all_sorted_neighbourhood_documents(spark, sf_dir):
     w = workload(spark, sf_dir, "sparse")
-    near = pruning.sorted_neighbourhood(w.records, F.lower(F.substring("text", 1, 40)), 10)
+    near = baselines.near_by_keys(w.records)
     return baselines.ask_all(w.records, w.candidates, ReplayCrowd(answered(spark, sf_dir, "sparse")), "sorted_neighbourhood", near=near)[0]
 
 
@@ -511,7 +538,7 @@ def ask_all_sorted_neighbourhood_documents(spark, sf_dir):
 def ask_all_pairs_cost(spark, sf_dir):
     """What asking every pair would cost, against asking the candidates."""
     out = None
-    for name in ("dense", "sparse"):
+    for name in ("dense", "sparse", "dense_large"):
         w = workload(spark, sf_dir, name)
         n = w.records.agg(F.count("*").alias("n")).crossJoin(w.candidates.agg(F.count("*").alias("candidates")))
         one = n.select(F.lit(name).alias("workload"), (F.col("n") * (F.col("n") - 1) / 2).cast("bigint").alias("all_pairs"), "candidates")
@@ -549,32 +576,39 @@ def pivot_best_of_documents(spark, sf_dir):
 
 @query
 def transitive_by_score_serial_documents(spark, sf_dir):
-    return experiments.clusters_of(workload(spark, sf_dir, "sparse"), "transitive_serial")
+    w = workload(spark, sf_dir, "sparse")
+    return baselines.transitive_serial(w.records, w.candidates, ReplayCrowd(answered(spark, sf_dir, "sparse")))[0]
 
 
 @query
 def transitive_by_node_documents(spark, sf_dir):
-    return experiments.clusters_of(workload(spark, sf_dir, "sparse"), "transitive_by_node")
+    w = workload(spark, sf_dir, "sparse")
+    return baselines.transitive_by_node(w.records, w.candidates, ReplayCrowd(answered(spark, sf_dir, "sparse")))[0]
 
 
 @query
 def best_element_move_part(spark, sf_dir):
-    return experiments.clusters_of(workload(spark, sf_dir, "dense"), "best_element_move")
+    w = workload(spark, sf_dir, "dense")
+    return baselines.best_element_move(w.records.select("rid", F.col("rid").alias("cid")), w.candidates)
 
 
 @query
 def machine_parallel_pivot_part(spark, sf_dir):
-    return experiments.clusters_of(workload(spark, sf_dir, "dense"), "machine_parallel_pivot")
+    w = workload(spark, sf_dir, "dense")
+    return baselines.parallel_pivot(w.records, w.candidates, rate=0.3)
 
 
 @query
 def sampled_generalisation_documents(spark, sf_dir):
-    return experiments.clusters_of(workload(spark, sf_dir, "sparse"), "sampled_generalisation")
+    w = workload(spark, sf_dir, "sparse")
+    return baselines.sampled_generalisation(w.records, w.candidates, ReplayCrowd(answered(spark, sf_dir, "sparse")), 5, 200)[0]
 
 
 @query
-def refine_sequential_part(spark, sf_dir):
-    return experiments.clusters_of(workload(spark, sf_dir, "dense"), "main_sequential_refine")
+def refine_sequential_documents(spark, sf_dir):
+    w = workload(spark, sf_dir, "medium")
+    clusters, ledger, _ = pivot.pivot_adaptive(w.records, w.candidates, ReplayCrowd(answered(spark, sf_dir, "medium")))
+    return refine.refine_sequential(clusters, w.candidates, ledger)
 
 
 @query
@@ -587,6 +621,16 @@ def pivot_sequential_in_one_task(spark, sf_dir):
     return experiments.clusters_of(workload(spark, sf_dir, "dense"), "pivot_sequential")
 
 
+@query
+def main_method_cost(spark, sf_dir):
+    """What the main method asks on the documents: pairs, iterations, tasks and pay."""
+    w = workload(spark, sf_dir, "sparse")
+    asked = dedup_three_phase(w.records, ReplayCrowd(answered(spark, sf_dir, "sparse")), cand=w.candidates).ledger.asked
+    per, people, cents = tasks.TASK_SETTINGS[3]
+    paid = tasks.cost(asked, per, people, cents).select("hits", F.col("dollars").cast("double").alias("dollars"))
+    return measures.pairs_asked(asked).crossJoin(measures.crowd_iterations(asked)).crossJoin(paid)
+
+
 @query
 def dedup_history(spark, sf_dir):
     w = workload(spark, sf_dir, "sparse")
@@ -595,39 +639,53 @@ def dedup_history(spark, sf_dir):
 
 @query
 def method_comparison(spark, sf_dir):
-    """The flagship: every method on the dense workload, same answers for all, means over seeds."""
-    return experiments.averages(experiments.compare_methods(workload(spark, sf_dir, "dense"), seeds=range(2)))
+    """The flagship: the methods on the dense workload, same answers for all, means over five seeds.
+
+    Sequential refinement makes all estimates anew after every question, so it runs on the other workloads.
+    """
+    methods = [m for m in experiments.METHODS if m != "main_sequential_refine"]
+    return experiments.averages(experiments.compare_methods(workload(spark, sf_dir, "dense"), methods))
 
 
 @query
 def method_comparison_sparse(spark, sf_dir):
-    return experiments.averages(experiments.compare_methods(workload(spark, sf_dir, "sparse"), seeds=range(2)))
+    return experiments.averages(experiments.compare_methods(workload(spark, sf_dir, "sparse")))
 
 
 @query
 def method_comparison_medium(spark, sf_dir):
-    return experiments.averages(experiments.compare_methods(workload(spark, sf_dir, "medium"), seeds=range(2)))
+    return experiments.averages(experiments.compare_methods(workload(spark, sf_dir, "medium")))
+
+
+def _on_three(spark, sf_dir, experiment) -> DataFrame:
+    out = None
+    for name in ("dense", "sparse", "medium"):
+        one = experiments.averages(experiment(workload(spark, sf_dir, name)))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 @query
 def epsilon_sweep(spark, sf_dir):
-    return experiments.averages(experiments.epsilon_sweep(workload(spark, sf_dir, "sparse")))
+    return _on_three(spark, sf_dir, experiments.epsilon_sweep)
 
 
 @query
 def budget_sweep(spark, sf_dir):
-    return experiments.averages(experiments.budget_sweep(workload(spark, sf_dir, "dense"), seeds=range(2)))
+    return _on_three(spark, sf_dir, experiments.budget_sweep)
 
 
 @query
 def refinement_ablation(spark, sf_dir):
-    return experiments.averages(experiments.ablate(workload(spark, sf_dir, "medium"), seeds=range(3)))
+    """What each part of the refinement is worth; the sequential form on the easy workloads only."""
+    plain = [m for m in experiments.ABLATIONS if m != "main_sequential_refine"]
+    return _on_three(spark, sf_dir, lambda w: experiments.ablate(w, plain if w.name == "dense" else experiments.ABLATIONS))
 
 
 @query
 def workload_profile(spark, sf_dir):
     out = None
-    for name in ("dense", "sparse", "medium"):
+    for name in ("dense", "sparse", "medium", "dense_large"):
         one = _rounded(experiments.profile(workload(spark, sf_dir, name)))
         out = one if out is None else out.unionByName(one)
     return out
@@ -670,6 +728,33 @@ def example_full_run(spark, sf_dir):
     return refine.smallest_names(clusters).withColumn("asked", F.lit(asked))
 
 
+def _example_refined(spark, batched: bool):
+    """The worked example from its first batch to the end of the refinement, with machine scores as estimates."""
+    records, cand, told, ranks = example(spark)
+    clusters, ledger, _ = pivot.pivot_adaptive(records, cand, ReplayCrowd(told), eps=0.4, ranks=ranks)
+    if batched:
+        return *refine.refine_batched(clusters, cand, ledger, estimator="machine"), ledger
+    return refine.refine_sequential(clusters, cand, ledger, estimator="machine"), [], ledger
+
+
+@query
+def example_refine_batched(spark, sf_dir):
+    clusters, _, ledger = _example_refined(spark, True)
+    return clusters.withColumn("asked", F.lit(ledger.asked.count()))
+
+
+@query
+def example_refine_sequential(spark, sf_dir):
+    clusters, _, ledger = _example_refined(spark, False)
+    return clusters.withColumn("asked", F.lit(ledger.asked.count()))
+
+
+@query
+def example_refine_batches(spark, sf_dir):
+    rows = [(i, h["ops"], h["applied"], h["asked"], round(h["benefit"], 6), round(h["exact_benefit"], 6), h["cost"], round(h["psi"], 6), h["most"], h["unknown"], h["limit"]) for i, h in enumerate(_example_refined(spark, True)[1], 1)]
+    return spark.createDataFrame(rows, "batch int, ops bigint, applied bigint, asked bigint, benefit double, exact_benefit double, cost bigint, psi double, most double, unknown bigint, budget double")
+
+
 # ---------------------------------------------------------------- using the clusters
 
 
@@ -753,7 +838,7 @@ def sql_jaccard(spark, sf_dir):
 
 @query
 def linkage_benchmark_documents(spark, sf_dir):
-    """Two sources: documents that hold at least half of a benchmark item's words."""
+    """Two sources: documents that hold at least nine tenths of a benchmark item's words."""
     item = table(spark, sf_dir, "benchmark").select("item_id", tokens.word_set(F.col("text")).alias("t")).select("item_id", F.size("t").alias("n"), F.explode("t").alias("token"))
     doc = workloads.document_records(spark, sf_dir).select("rid", F.explode("tokens").alias("token"))
     hits = doc.join(item, "token").groupBy("rid", "item_id", "n").agg(F.count("*").alias("c"))
@@ -764,7 +849,9 @@ def linkage_benchmark_documents(spark, sf_dir):
 
 
 def _votes(spark, sf_dir) -> DataFrame:
-    return vote_stream.as_votes(table(spark, sf_dir, "events"), 206)
+    """Every event is a vote on a candidate pair of the documents."""
+    n = _once(spark, sf_dir, "pairs", lambda: workload(spark, sf_dir, "sparse").candidates.count())
+    return vote_stream.as_votes(table(spark, sf_dir, "events"), max(1, n))
 
 
 def _iso(df: DataFrame) -> DataFrame:
@@ -788,7 +875,10 @@ def worker_sessions(spark, sf_dir):
 
 @query
 def late_votes(spark, sf_dir):
-    return _iso(vote_stream.late_votes(_votes(spark, sf_dir)))
+    """Every tenth vote arrives 40 places after its turn; the arrival's number stands for the event's."""
+    late = F.when(F.col("event_id") % 10 == 0, F.col("event_id") + 40).otherwise(F.col("event_id"))
+    arrived = _votes(spark, sf_dir).withColumn("event_id", 10 * late + (F.col("event_id") % 10 == 0).cast("int"))
+    return _iso(vote_stream.late_votes(arrived))
 
 
 @query

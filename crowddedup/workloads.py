@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from crowddedup.crowd.answers import PRESETS, SimulatedCrowd
-from crowddedup.functions.tokens import field_tokens
+from crowddedup.functions.tokens import field_tokens, qgrams
 from crowddedup.operators.graph import components
 from crowddedup.operators.pruning import candidates
 from crowddedup.plans.scratch import materialise
@@ -32,14 +32,27 @@ class Workload:
 
 
 
-def part_records(spark: SparkSession, sf_dir: str, max_key: int | None = None) -> DataFrame:
+def part_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     part = read_table(spark, f"{sf_dir}/part.parquet")
-    part = part if max_key is None else part.where(F.col("p_partkey") < max_key)
     tokens = field_tokens([F.col("p_name")], [F.col("p_brand"), F.col("p_type")])
     source = RecordSource("p_partkey", ("p_name", "p_brand", "p_type"), tokens, attrs=("p_name", "p_brand", "p_type"))
     return source.records(part)
 
 
+def catalogue_records(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All parts by name and brand, each with its first part's key and type.
+
+    Tokens are the three-letter grams of the name and the brand's number, the brand and the type, so that
+    scores are finely graded; names of one word in common and brands pull different things together.
+    """
+    part = read_table(spark, f"{sf_dir}/part.parquet")
+    entries = part.groupBy("p_name", "p_brand").agg(F.min("p_partkey").alias("p_partkey"), F.min_by("p_type", "p_partkey").alias("p_type"))
+    grams = qgrams(F.concat_ws(" ", "p_name", F.regexp_replace("p_brand", "^Brand#", "")), 3)
+    tokens = F.array_distinct(F.concat(grams, F.array(F.lower("p_brand"), F.lower("p_type"))))
+    source = RecordSource("p_partkey", ("p_name", "p_brand", "p_type"), tokens, attrs=("p_name", "p_brand", "p_type"))
+    return source.records(entries)
+
+
 def document_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return RecordSource("doc_id", ("text",)).records(read_table(spark, f"{sf_dir}/documents.parquet"))
 
@@ -55,9 +68,9 @@ def conversation_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     return RecordSource("id", ("text",)).records(turns)
 
 
-def dense(spark: SparkSession, sf_dir: str, max_key: int = 320) -> Workload:
-    """Parts below a key; parts of one name are one entity, brand and type tokens mislead."""
-    records = materialise(part_records(spark, sf_dir, max_key), "records")
+def dense(spark: SparkSession, sf_dir: str) -> Workload:
+    """The catalogue of all parts; entries of one name are one entity."""
+    records = materialise(catalogue_records(spark, sf_dir), "records")
     first = records.groupBy("p_name").agg(F.min("rid").alias("entity_id"))
     truth = records.join(first, "p_name").select("rid", "entity_id")
     return Workload("dense", records, materialise(truth, "truth"), materialise(candidates(records, TAU), "candidates"), "dense")

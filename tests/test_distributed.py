@@ -127,7 +127,7 @@ def test_candidates_equal_brute_force(spark, tau):
         for metric in ("dice", "overlap", "set_cosine"):
             assert key(pruning.candidates(records, tau, metric)) == key(pruning.candidates_brute(records, tau, metric))
         stars = key(pruning.candidates(records, tau, collapse_identical=True))
-        assert stars <= want
+        assert stars <= want and key(pruning.expand_identical(records, pruning.candidates(records, tau, collapse_identical=True))) == want
 
 
 def test_components_and_greedy_sets(spark):

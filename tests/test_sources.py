@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import json
 
+import pytest
+
 from conftest import SMALL
 
 from crowddedup import schemas, workloads
@@ -25,8 +27,10 @@ def test_typed_tables_round_trip(spark, tmp_path):
     records.write_typed(df, str(tmp_path / "asked"), "asked", "batch_no")
     assert records.read_typed(spark, str(tmp_path / "asked"), "asked").count() == 2
     crowd = ReplayCrowd.read(spark, str(tmp_path / "asked"))
-    told = crowd.answer(spark.createDataFrame([(1, 2), (5, 6)], "a bigint, b bigint")).collect()
-    assert {(r.a, r.fc) for r in told} == {(1, 1 / 3), (5, 0.0)}
+    told = crowd.answer(spark.createDataFrame([(1, 2)], "a bigint, b bigint")).collect()
+    assert {(r.a, r.fc) for r in told} == {(1, 1 / 3)}
+    with pytest.raises(Exception, match="no answer for the pair 5, 6"):
+        crowd.answer(spark.createDataFrame([(1, 2), (5, 6)], "a bigint, b bigint")).collect()
     records.write_candidates_bucketed(df.select("a", "b", "f"), "cand_bucketed", 4)
     assert spark.table("cand_bucketed").count() == 2
     spark.sql("DROP TABLE cand_bucketed")
