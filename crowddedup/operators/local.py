@@ -12,7 +12,7 @@ import heapq
 from bisect import bisect_left
 from collections import defaultdict
 from dataclasses import dataclass, field
-from itertools import count
+from itertools import accumulate, count
 
 EPS = 1e-9
 
@@ -130,19 +130,39 @@ class Histogram:
     """Expected confidence by score: buckets of like numbers of asked pairs, at most m."""
 
     def __init__(self, rows: list[tuple[float, tuple, float]], m: int = 20):
-        rows = sorted(rows)
-        n = len(rows)
-        bounds, at = [], 0
+        held: dict = {}
+        for f, _, fc in rows:
+            self.count(held, f, fc)
+        self._build(held, m)
+
+    @staticmethod
+    def count(held: dict, f: float, fc: float) -> None:
+        """Add an asked pair to counts and sums by score."""
+        entry = held.setdefault(f, [0, 0.0])
+        entry[0] += 1
+        entry[1] += fc
+
+    @classmethod
+    def of_counts(cls, held: dict, m: int = 20) -> Histogram:
+        h = cls.__new__(cls)
+        h._build(held, m)
+        return h
+
+    def _build(self, held: dict, m: int) -> None:
+        scores = sorted(held)
+        n = sum(k for k, _ in held.values())
+        upto = list(accumulate(held[f][0] for f in scores))
+        bounds, at = set(), 0
         for t in range(min(m, n)):
             at += n // min(m, n) + (t < n % min(m, n))
-            bounds.append(rows[at - 1][0])
-        self.bounds = sorted(set(bounds))
-        total, count = [0.0] * len(self.bounds), [0] * len(self.bounds)
-        for f, _, fc in rows:
+            bounds.add(scores[bisect_left(upto, at)])
+        self.bounds = sorted(bounds)
+        total, size = [0.0] * len(self.bounds), [0] * len(self.bounds)
+        for f in scores:
             i = bisect_left(self.bounds, f)
-            total[i] += fc
-            count[i] += 1
-        self.means = [t / c for t, c in zip(total, count, strict=True)]
+            size[i] += held[f][0]
+            total[i] += held[f][1]
+        self.means = [t / c for t, c in zip(total, size, strict=True)]
 
     def estimate(self, f: float) -> float:
         if not self.bounds:
@@ -183,20 +203,28 @@ class Refiner:
 
     def rebuild(self) -> None:
         b = self.book
-        self.hist = Histogram([(b.scores[p], p, b.fc(p)) for p in b.asked], self.m) if self.estimator == "histogram" else None
+        self.hist = Histogram([(b.scores[p], p, yes / n) for p in b.asked for yes, n in [b.answers[p]]], self.m) if self.estimator == "histogram" else None
+        self.by_score: dict = {}
 
     def guess(self, p) -> float:
-        if self.book.known(p):
-            return self.book.fc(p)
         if self.estimator == "exact":  # tests only: looks at answers that were never asked
             yes, n = self.book.answers[p]
             return yes / n
-        return self.hist.estimate(self.book.scores[p]) if self.hist else self.book.scores[p]
+        f = self.book.scores[p]
+        if f not in self.by_score:
+            self.by_score[f] = self.hist.estimate(f) if self.hist else f
+        return self.by_score[f]
 
     def _op(self, kind: str, rid, c1, c2, pairs: list, base: float) -> Op:
-        cost = sum(not self.book.known(p) for p in pairs)
-        sign = 1 if kind == "merge" else -1
-        est = base + sign * 2 * sum(self.guess(p) for p in pairs)
+        cost, total, asked, answers = 0, 0.0, self.book.asked, self.book.answers
+        for p in pairs:
+            if p in asked:
+                yes, n = answers[p]
+                total += yes / n
+            else:
+                cost += 1
+                total += self.guess(p)
+        est = base + (2 if kind == "merge" else -2) * total
         exact = est if not cost else None
         return Op(f"s:{rid}" if kind == "split" else f"m:{c1}:{c2}", kind, rid, c1, c2, est, exact, cost)
 
@@ -244,10 +272,11 @@ class Refiner:
                 self.cid.update(dict.fromkeys(g, name))
         return names
 
-    def free(self) -> int:
+    def free(self, of=None) -> int:
         """Operations that ask nothing, best first, until none gains.
 
-        After each, only the operations on the clusters it left are made anew.
+        After each, only the operations on the clusters it left are made anew. ``of`` names the clusters
+        that changed, or whose pairs were answered, since none gained; without it all are looked at.
         """
         n, stamp, tick, heap = 0, {}, 0, []
 
@@ -256,7 +285,7 @@ class Refiner:
                 if not o.cost and o.est > EPS:
                     heapq.heappush(heap, (-round(o.est, 9), o.op_id, tuple(stamp.get(c, 0) for c in (o.c1, o.c2)), o))
 
-        offer(None)
+        offer(of)
         while heap:
             _, _, seen, o = heapq.heappop(heap)
             if o.touches <= self.members.keys() and seen == tuple(stamp.get(c, 0) for c in (o.c1, o.c2)):
@@ -270,16 +299,15 @@ class Refiner:
 
 
 def refine_sequential(cid: dict, book: Book, estimator: str = "histogram", m: int = 20) -> dict:
-    r = Refiner(cid, book, estimator, m)
+    r, changed = Refiner(cid, book, estimator, m), None
     while True:
-        r.free()
+        r.free(changed)
         paid = [o for o in r.ops() if o.cost]
         best = min(paid, key=lambda o: (-o.ratio, o.op_id), default=None)
         if best is None or best.est <= EPS:
             return r.cid
         book.ask(r.pairs_of(best))
-        if r.exact(best) > EPS:
-            r.apply([best])
+        changed = r.apply([best]) if r.exact(best) > EPS else best.touches
         r.rebuild()
 
 
@@ -306,9 +334,9 @@ def pack(ops: list[Op], limit: float) -> list[Op]:
 
 
 def refine_batched(cid: dict, book: Book, x: float = 8, m: int = 20, stop: str = "algorithm", estimator: str = "histogram") -> tuple[dict, list[dict]]:
-    r, history = Refiner(cid, book, estimator, m), []
+    r, history, changed = Refiner(cid, book, estimator, m), [], None
     while True:
-        r.free()
+        r.free(changed)
         unknown = sum(not book.known(p) for p in book.scores)
         limit = budget(len(r.cid), len(r.members), unknown, x)
         chosen = pack(r.ops(), limit)
@@ -320,7 +348,8 @@ def refine_batched(cid: dict, book: Book, x: float = 8, m: int = 20, stop: str =
         benefit, cost = sum(o.est for o in chosen), sum(o.cost for o in chosen)
         row = {"ops": len(chosen), "applied": len(good), "asked": asked, "benefit": benefit, "exact_benefit": sum(exact.values()), "cost": cost, "psi": benefit / cost}
         history.append(row | {"most": most_questions(len(r.cid), len(r.members)), "unknown": unknown, "limit": limit})
-        r.apply(good)
+        changed = set().union(*(o.touches for o in chosen))
+        changed = (changed | r.apply(good)) & r.members.keys()
         r.rebuild()
         if not good and stop == "algorithm":
             return r.cid, history
@@ -460,14 +489,35 @@ def machine_only(records: list, scores: dict, mode: str = "pivot", threshold: fl
 
 def budgeted_rescoring(records: list, book: Book, limit: int, batch: int = 50, m: int = 20, order: list | None = None) -> dict:
     """Ask the pairs whose estimated confidence is nearest one half, re-estimate, until the budget is spent."""
-    h = Histogram([], m)
-    while len(book.asked) < limit:
-        open_ = [p for p in book.scores if not book.known(p)]
-        if not open_:
-            break
-        far = {f: round(abs(h.estimate(f) - 0.5), 9) for f in set(book.scores.values())}
-        book.ask(heapq.nsmallest(min(batch, limit - len(book.asked)), open_, key=lambda p: (far[book.scores[p]], p)))
-        h = Histogram([(book.scores[p], p, book.fc(p)) for p in book.asked], m)
+    held: dict = {}
+    for p in book.asked:
+        Histogram.count(held, book.scores[p], book.fc(p))
+    left = defaultdict(list)  # open pairs by score, the last one first
+    for p in sorted(book.scores, reverse=True):
+        if not book.known(p):
+            left[book.scores[p]].append(p)
+    h = Histogram.of_counts(held, m)
+    while len(book.asked) < limit and left:
+        far = defaultdict(list)
+        for f in left:
+            far[round(abs(h.estimate(f) - 0.5), 9)].append(f)
+        chosen, room = [], min(batch, limit - len(book.asked))
+        for d in sorted(far):
+            heads = [(left[f][-1], f) for f in far[d]]
+            heapq.heapify(heads)
+            while heads and len(chosen) < room:
+                p, f = heapq.heappop(heads)
+                chosen.append(left[f].pop())
+                if left[f]:
+                    heapq.heappush(heads, (left[f][-1], f))
+                else:
+                    del left[f]
+            if len(chosen) == room:
+                break
+        book.ask(chosen)
+        for p in chosen:
+            Histogram.count(held, book.scores[p], book.fc(p))
+        h = Histogram.of_counts(held, m)
     scores = {p: book.fc(p) if book.known(p) else h.estimate(s) for p, s in book.scores.items()}
     return machine_only(records, scores, order=order)
 
