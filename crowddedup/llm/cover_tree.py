@@ -44,6 +44,8 @@ from crowddedup.plans.scratch import fresh_path
 LEAF = 64
 #: Fewer points than this are no child of their own.
 LEAST = 8
+#: Queries whose scores with one leaf are held at once.
+SCORED = 256
 #: Inner products are exact in doubles below this.
 EXACT = 2.0**53
 
@@ -59,16 +61,22 @@ class Node:
 
 def build(points: np.ndarray, leaf: int = LEAF) -> Node:
     """A cover tree of all rows of ``points`` (doubles), built from the top by greedy covers."""
-    return _node(points, np.arange(len(points)), 0, None, leaf)
+    squares = np.einsum("ij,ij->i", points, points)
+    # whole numbers whose squares are exact: distances by one product of a matrix and a vector
+    exact = len(points) and squares.max() < EXACT / 8 and (points == np.floor(points)).all()
+    return _node(points, squares if exact else None, np.arange(len(points)), 0, None, leaf)
 
 
-def _distances(points: np.ndarray, rows: np.ndarray, centre: int) -> np.ndarray:
-    gap = points[rows] - points[centre]
+def _distances(mine: np.ndarray, squares: np.ndarray | None, centre: np.ndarray) -> np.ndarray:
+    if squares is not None:
+        return np.sqrt(squares + centre @ centre - 2 * (mine @ centre))
+    gap = mine - centre
     return np.sqrt(np.einsum("ij,ij->i", gap, gap))
 
 
-def _node(points: np.ndarray, rows: np.ndarray, centre: int, away: np.ndarray | None, leaf: int) -> Node:
-    away = _distances(points, rows, centre) if away is None else away
+def _node(points: np.ndarray, squares: np.ndarray | None, rows: np.ndarray, centre: int, away: np.ndarray | None, leaf: int) -> Node:
+    mine, own = points[rows], None if squares is None else squares[rows]
+    away = _distances(mine, own, points[centre]) if away is None else away
     radius = float(away.max()) if len(rows) else 0.0
     at = points[centre]
     node = Node(at, radius * (1 + 1e-9), float(np.sqrt(at @ at)), None)
@@ -80,15 +88,15 @@ def _node(points: np.ndarray, rows: np.ndarray, centre: int, away: np.ndarray |
     nearest, owner, centres = away.copy(), np.zeros(len(rows), np.int64), [centre]
     while nearest.max() > radius / 2 and len(centres) < len(rows) // LEAST:
         new = int(np.argmax(nearest))
-        d = _distances(points, rows, int(rows[new]))
+        d = _distances(mine, own, mine[new])
         closer = d < nearest
         nearest[closer], owner[closer] = d[closer], len(centres)
         centres.append(int(rows[new]))
     size = np.bincount(owner[nearest <= radius / 2], minlength=len(centres))
     inside = (nearest <= radius / 2) & (size[owner] >= LEAST)
     for k in np.flatnonzero(size >= LEAST):
-        mine = inside & (owner == k)
-        node.children.append(_node(points, rows[mine], centres[k], nearest[mine], leaf))
+        of_k = inside & (owner == k)
+        node.children.append(_node(points, squares, rows[of_k], centres[k], nearest[of_k], leaf))
     if not node.children:
         node.rows = rows
     elif not inside.all():
@@ -115,7 +123,8 @@ class Group:
             if -bound < self._floor(q):
                 continue
             if q.rows is not None and c.rows is not None:
-                self._score(q.rows, c.rows, ids, points, exact)
+                for at in range(0, len(q.rows), SCORED):
+                    self._score(q.rows[at : at + SCORED], c.rows, ids, points, exact)
                 continue
             split_q = c.rows is not None or (q.rows is None and q.radius > c.radius)
             for child in q.children if split_q else c.children:
@@ -139,11 +148,14 @@ class Group:
 
     def _score(self, mine: np.ndarray, theirs: np.ndarray, ids: np.ndarray, points: np.ndarray, exact) -> None:
         scores = self.points[mine] @ points[theirs].T if exact is None else exact(mine, theirs)
+        names = ids[theirs]
         for i, row in zip(mine, scores, strict=True):
-            for j in np.flatnonzero(row >= float(self.worst[i])):
-                other = int(ids[theirs[j]])
-                if other == self.ids[i]:
-                    continue
+            good = names != self.ids[i]
+            least = float(self.worst[i])
+            if exact is None and good.sum() > self.k:  # what the leaf's own k best rule out, ties kept
+                least = max(least, float(np.partition(row[good], -self.k)[-self.k]))
+            for j in np.flatnonzero(good & (row >= least)):
+                other = int(names[j])
                 entry, kept = (int(row[j]), -other), self.best[i]
                 if len(kept) < self.k:
                     heapq.heappush(kept, entry)
