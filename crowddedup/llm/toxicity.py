@@ -41,6 +41,7 @@ from pyspark.sql import functions as F
 from crowddedup.llm.arrow_text import text_slices
 from crowddedup.llm.columns import by_position, with_added
 from crowddedup.llm.sampling import smallest_hashes
+from crowddedup.plans.scratch import materialise
 
 WORD = re.compile(r"[^\W\d_]+")
 FOLDS = 3
@@ -98,29 +99,60 @@ def training_rows(documents: DataFrame, labels: DataFrame, max_positive: int, ma
     return rows.groupBy("doc_id", "kind").agg(F.min(F.coalesce("text", F.lit(""))).alias("text")).select("kind", "text"), prior
 
 
-def _featurised(rows: DataFrame) -> list[tuple[str, list[str]]]:
+def _feature_counts(rows: DataFrame) -> DataFrame:
+    """``feature, p, u``: how many toxic and how many unlabelled rows have each feature; tasks add up first."""
+
+    def counted(seen: dict[str, Counter]) -> pa.RecordBatch:
+        names = list(seen["P"].keys() | seen["U"].keys())
+        return pa.RecordBatch.from_pydict({"feature": pa.array(names, pa.string()), "p": pa.array([seen["P"][f] for f in names], pa.int64()), "u": pa.array([seen["U"][f] for f in names], pa.int64())})
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen = {"P": Counter(), "U": Counter()}
         for batch in batches:
             for part in text_slices(batch):
-                got = ["\n".join(sorted(features(t))) for t in part.column("text").to_pylist()]
-                yield pa.RecordBatch.from_pydict({"kind": part.column("kind"), "features": got})
+                for kind, text in zip(part.column("kind").to_pylist(), part.column("text").to_pylist(), strict=True):
+                    if kind in seen:
+                        seen[kind].update(features(text))
+                if len(seen["P"]) + len(seen["U"]) > 300_000:
+                    yield counted(seen)
+                    seen = {"P": Counter(), "U": Counter()}
+        yield counted(seen)
 
-    return [(r["kind"], r["features"]) for r in rows.mapInArrow(run, "kind string, features string").toLocalIterator()]
+    return rows.mapInArrow(run, "feature string, p bigint, u bigint").groupBy("feature").agg(F.sum("p").alias("p"), F.sum("u").alias("u"))
 
 
-def _select(df_p: Counter, n_p: int, df_u: Counter, n_u: int, max_features: int, prior: float) -> list[str]:
+def _select(counts: DataFrame, n_p: int, n_u: int, max_features: int, prior: float) -> list[str]:
+    """The features that are most clearly commoner in toxic rows; only these reach the driver."""
     # toxic text is ``prior`` of the unlabelled, so no feature can be more than 1 / prior times commoner
     least, least_lift = max(2, n_p // 1000), max(1.5, 0.5 / prior)
-    scored = []
-    for f, p in df_p.items():
-        u = df_u.get(f, 0)
-        if p + u < 2 * least:
-            continue
-        a, b = (p + 0.5) / (n_p + 1), (u + 0.5) / (n_u + 1)
-        z = (a - b) / np.sqrt((p + u + 1) / (n_p + n_u + 2) * (1 / (n_p + 1) + 1 / (n_u + 1)))
-        if z >= 3 and a >= least_lift * b:
-            scored.append((-z, f))
-    return [f for _, f in sorted(scored)[:max_features]]
+    p, u = F.col("p"), F.col("u")
+    a, b = (p + 0.5) / (n_p + 1), (u + 0.5) / (n_u + 1)
+    z = (a - b) / F.sqrt((p + u + 1) / (n_p + n_u + 2) * F.lit(1 / (n_p + 1) + 1 / (n_u + 1)))
+    clear = counts.where((p > 0) & (p + u >= 2 * least) & (a >= least_lift * b)).select("feature", z.alias("z")).where("z >= 3")
+    return [r["feature"] for r in clear.orderBy(F.desc("z"), "feature").limit(max_features).collect()]
+
+
+def _design(rows: DataFrame, names: list[str]) -> dict[str, np.ndarray]:
+    """Rows by kind as 0 and 1 over the chosen features, in a fixed order."""
+    shared = rows.sparkSession.sparkContext.broadcast({f: i for i, f in enumerate(names)})
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at = shared.value
+        for batch in batches:
+            for part in text_slices(batch):
+                hits = [sorted(at[f] for f in features(t) if f in at) for t in part.column("text").to_pylist()]
+                yield pa.RecordBatch.from_pydict({"kind": part.column("kind"), "hits": pa.array(hits, pa.list_(pa.int32()))})
+
+    held: dict[str, list] = {k: [] for k in "PUN"}
+    for r in rows.mapInArrow(run, "kind string, hits array<int>").toLocalIterator():
+        held[r["kind"]].append(tuple(r["hits"]))
+    out = {}
+    for kind, of_kind in held.items():
+        x = np.zeros((len(of_kind), len(names)), np.float32)
+        for i, hits in enumerate(sorted(of_kind)):
+            x[i, list(hits)] = 1
+        out[kind] = x
+    return out
 
 
 def fit_nnpu(x_p: np.ndarray, x_u: np.ndarray, prior: float, steps: int = 600, rate: float = 0.05, l2: float = 1e-3) -> tuple[np.ndarray, float]:
@@ -161,23 +193,12 @@ def train(documents: DataFrame, labels: DataFrame, max_positive: int = 3000, max
     if not 0 < prior < 1:
         level = float(np.log(max(prior, 1e-6) / max(1 - prior, 1e-6)))
         return ToxicityModel({}, 0.0, 1.0, level)
-    held = _featurised(rows)
-    counts = {"P": Counter(), "U": Counter()}
-    size = Counter(k for k, _ in held)
-    for kind, text in held:
-        if kind in counts:
-            counts[kind].update(text.split("\n"))
+    rows = materialise(rows, "training-rows")  # at most the three bounds
+    size = Counter({r["kind"]: r["count"] for r in rows.groupBy("kind").count().collect()})
     if not size["P"] or not size["U"]:
         return ToxicityModel({}, 0.0, 1.0, float(np.log(prior / (1 - prior))))
-    for c in counts.values():
-        c.pop("", None)
-    names = _select(counts["P"], size["P"], counts["U"], size["U"], max_features, prior)
-    at = {f: i for i, f in enumerate(names)}
-    x = {k: np.zeros((size[k], len(names)), np.float32) for k in "PUN"}
-    row = Counter()
-    for kind, text in held:
-        x[kind][row[kind], [at[f] for f in text.split("\n") if f in at]] = 1
-        row[kind] += 1
+    names = _select(_feature_counts(rows), size["P"], size["U"], max_features, prior)
+    x = _design(rows, names)
     w, b = fit_nnpu(x["P"], x["U"], prior)
     margin = np.concatenate([x["P"] @ w + b, x["N"] @ w + b])
     toxic = np.concatenate([np.ones(size["P"]), np.zeros(size["N"])])
