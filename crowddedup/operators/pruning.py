@@ -60,8 +60,8 @@ def candidates(records: DataFrame, tau: float = 0.3, metric: str = "jaccard", co
     """Exact candidates by prefix, length and position filters, then verification.
 
     Tokens are numbered by ascending document frequency and only each record's prefix is joined, as
-    (token, record, length, place) without the token sets. A meeting counts only if the lengths and the
-    places still allow tau. A pair's meetings are counted as they are made one: with the places of the last
+    (token, record, length, place) without the token sets; the smaller set of a pair needs an even shorter
+    prefix. A meeting counts only if the lengths and the places still allow tau. A pair's meetings are counted as they are made one: with the places of the last
     one, the count and the tokens behind it bound the overlap, and only pairs that can still reach tau have
     their sets fetched. Postings of tokens in more than ``hot_share`` of the records are dealt over
     ``salts`` parts. Metrics other than Jaccard are verified on the candidates of the Jaccard bound that
@@ -78,8 +78,9 @@ def candidates(records: DataFrame, tau: float = 0.3, metric: str = "jaccard", co
     if collapse_identical:
         return _collapsed(records, tau, salts, hot_share)
     ordered = materialise(numbered_tokens(records), "numbered-tokens")
-    pre = F.slice("toks", F.lit(1), prefix_length(F.col("n"), tau))
-    posted = ordered.select("rid", "n", F.posexplode(pre).alias("place", "token"))
+    t = F.lit(tau)
+    prefix = F.slice("toks", F.lit(1), prefix_length(F.col("n"), tau))
+    posted = ordered.select("rid", "n", F.posexplode(prefix).alias("place", "token"))
     uses = posted.groupBy("token").agg(F.count("*").alias("uses"))
     least = max(2.0, hot_share * ordered.count())
     # the prefixes' total length over the least number of uses bounds this table, but not its bytes: no hint
@@ -87,17 +88,17 @@ def candidates(records: DataFrame, tau: float = 0.3, metric: str = "jaccard", co
     parts = F.when(F.col("hot"), F.sequence(F.lit(0), F.lit(salts - 1))).otherwise(F.array(F.lit(0)))
     own = F.when(F.col("hot"), F.pmod(F.xxhash64("rid"), F.lit(salts))).otherwise(F.lit(0)).cast("int")
     cols = lambda d, c: d.select("token", "salt", F.col("rid").alias(c), F.col("n").alias(f"n{c}"), F.col("place").alias(f"p{c}"))
-    x, y = cols(posted.withColumn("salt", F.explode(parts)), "a"), cols(posted.withColumn("salt", own), "b")
-    t = F.lit(tau)
+    # of two records the smaller set is found by its first n - floor(2 tau / (1 + tau) n) tokens alone
+    shorter = posted.where(F.col("place") < prefix_length(F.col("n"), 2 * tau / (1 + tau)))
+    x, y = cols(shorter.withColumn("salt", F.explode(parts)), "x"), cols(posted.withColumn("salt", own), "y")
+    smaller = (F.col("nx") < F.col("ny")) | ((F.col("nx") == F.col("ny")) & (F.col("x") < F.col("y")))
     # overlap possible from this token on, itself included, if it is the first that both share
-    rest = F.least(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb"))
-    needed = t / (1 + t) * (F.col("na") + F.col("nb"))
-    lengths = (F.col("nb") > t * F.col("na") - 1e-9) & (F.col("na") > t * F.col("nb") - 1e-9)
+    rest = F.least(F.col("nx") - F.col("px"), F.col("ny") - F.col("py"))
+    needed = t / (1 + t) * (F.col("nx") + F.col("ny"))
     # explode hides a side's size from the planner, so broadcasting is ruled out by hand
-    pairs = x.hint("merge").join(y, ["token", "salt"]).where((F.col("a") < F.col("b")) & lengths & (rest > needed - 1e-9))
-    met = pairs.groupBy("a", "b").agg(F.first("na").alias("na"), F.first("nb").alias("nb"), F.count("*").alias("met"), F.max("pa").alias("pa"), F.max("pb").alias("pb"))
-    behind = F.least(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb")) - 1
-    pairs = met.where(F.col("met") + behind > needed - 1e-9).select("a", "b")
+    met = x.hint("merge").join(y, ["token", "salt"]).where(smaller & (F.col("nx") > t * F.col("ny") - 1e-9) & (rest > needed - 1e-9))
+    met = met.groupBy("x", "y").agg(F.first("nx").alias("nx"), F.first("ny").alias("ny"), F.count("*").alias("met"), F.max("px").alias("px"), F.max("py").alias("py"))
+    pairs = met.where(F.col("met") + rest - 1 > needed - 1e-9).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
     sa, sb = (ordered.select(F.col("rid").alias(c), F.col("toks").alias(f"t{c}")) for c in "ab")
     f = jaccard(F.col("ta"), F.col("tb"))
     return pairs.join(sa, "a").join(sb, "b").select("a", "b", f.alias("f")).where(F.col("f") > tau)
