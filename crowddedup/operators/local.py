@@ -442,7 +442,7 @@ def transitive_by_score(records: list, book: Book, mode: str = "waves") -> dict:
 def transitive_by_node(records: list, book: Book) -> dict:
     """Records by falling expected number of duplicates; one question to each earlier cluster in reach."""
     near = neighbours(book.scores)
-    weight = {v: sum(book.scores[key(v, u)] for u in near[v]) for v in records}
+    weight = {v: round(sum(book.scores[key(v, u)] for u in near[v]), 9) for v in records}
     d, placed = Deductions(), set()
     for v in sorted(records, key=lambda v: (-weight[v], v)):
         best: dict = {}

@@ -146,6 +146,40 @@ walk AS (SELECT 0::BIGINT AS i, (SELECT list(p ORDER BY p) FROM place) AS lab, [
 last AS (SELECT lab FROM walk, line WHERE i = n),
 named AS (SELECT unnest(lab) AS c, generate_subscripts(lab, 1) AS p FROM last)
 SELECT x.rid, y.rid AS cid FROM named JOIN place x USING (p) JOIN place y ON y.p = c"""
+#: The same by records of falling sum of scores: of a record's pairs with earlier ones, the first into each cluster that
+#: stood when its turn came. ``snap`` holds the labels of that moment, ``met`` the clusters already tried.
+_BY_RECORD = f"""WITH RECURSIVE {_DOC_BASE}, place AS (SELECT rid, row_number() OVER (ORDER BY rid) AS p FROM doc_rec),
+weight AS (SELECT p.rid, p.p, row_number() OVER (ORDER BY round(coalesce(sum(f), 0), 9) DESC, p.rid) AS turn FROM place p LEFT JOIN (SELECT a AS r, f FROM cand UNION ALL SELECT b, f FROM cand) ON r = p.rid GROUP BY p.rid, p.p),
+told AS (SELECT CASE WHEN x.turn > y.turn THEN x.p ELSE y.p END AS v, CASE WHEN x.turn > y.turn THEN y.p ELSE x.p END AS u, greatest(x.turn, y.turn) AS turn, f, a, b, 2 * n_yes > n_votes AS yes
+  FROM answers JOIN weight x ON x.rid = a JOIN weight y ON y.rid = b),
+line AS (SELECT list({{'v': v, 'u': u, 'yes': yes}} ORDER BY turn, f DESC, a, b) AS ps, count(*) AS n FROM told),
+walk AS (SELECT 0::BIGINT AS i, (SELECT list(p ORDER BY p) FROM place) AS lab, []::BIGINT[] AS no, []::BIGINT[] AS snap, []::BIGINT[] AS met UNION ALL
+  SELECT i + 1, CASE WHEN fresh AND yes THEN list_transform(lab, lambda z: CASE WHEN z = hi THEN lo ELSE z END) ELSE lab END,
+    CASE WHEN fresh AND NOT yes THEN list_append(no, lo * 10000000 + hi)
+         WHEN fresh THEN list_transform(no, lambda k: least(CASE WHEN k // 10000000 = hi THEN lo ELSE k // 10000000 END, CASE WHEN k % 10000000 = hi THEN lo ELSE k % 10000000 END) * 10000000
+                                                    + greatest(CASE WHEN k // 10000000 = hi THEN lo ELSE k // 10000000 END, CASE WHEN k % 10000000 = hi THEN lo ELSE k % 10000000 END)) ELSE no END,
+    now, list_append(tried, now[u])
+  FROM (SELECT *, NOT list_contains(tried, now[u]) AND lo <> hi AND NOT list_contains(no, lo * 10000000 + hi) AS fresh
+        FROM (SELECT i, lab, no, ps[i + 1].yes AS yes, ps[i + 1].u AS u, least(lab[ps[i + 1].v], lab[ps[i + 1].u]) AS lo, greatest(lab[ps[i + 1].v], lab[ps[i + 1].u]) AS hi,
+                CASE WHEN i > 0 AND ps[i].v = ps[i + 1].v THEN snap ELSE lab END AS now, CASE WHEN i > 0 AND ps[i].v = ps[i + 1].v THEN met ELSE []::BIGINT[] END AS tried
+              FROM walk, line WHERE i < n))),
+last AS (SELECT lab FROM walk, line WHERE i = n),
+named AS (SELECT unnest(lab) AS c, generate_subscripts(lab, 1) AS p FROM last)
+SELECT x.rid, y.rid AS cid FROM named JOIN place x USING (p) JOIN place y ON y.p = c"""
+
+
+def _machine_pivot(seed: int = 0) -> str:
+    scores = "answers AS (SELECT a, b, f, (f > 0.5)::INT AS n_yes, 1 AS n_votes FROM cand)"
+    ranked = _edges("doc_rec").replace("md5('0|'", f"md5('{seed}|'")
+    return f"WITH RECURSIVE {_DOC_BASE.replace(_SPARSE3, scores)}, {ranked}, {_PIVOTS} SELECT rid, cid FROM clusters"
+
+
+#: Three permutations; the one with the least cost, of equal ones the first. The sum of all scores is left out.
+_BEST_OF = f"""WITH {_DOC}, {_cand('doc_rec')}, every AS ({' UNION ALL '.join(f'SELECT {s} AS seed, rid, cid FROM ({_machine_pivot(s)})' for s in range(3))}),
+within AS (SELECT seed, sum(n * (n - 1) / 2) AS pairs FROM (SELECT seed, cid, count(*) AS n FROM every GROUP BY seed, cid) GROUP BY seed),
+inside AS (SELECT x.seed, sum(f) AS s FROM cand JOIN every x ON x.rid = a JOIN every y ON y.rid = b AND y.seed = x.seed AND y.cid = x.cid GROUP BY x.seed),
+best AS (SELECT arg_min(seed, (round(pairs - 2 * coalesce(s, 0), 9), seed)) AS seed FROM within LEFT JOIN inside USING (seed))
+SELECT rid, cid FROM every JOIN best USING (seed)"""
 #: Rounds of hash draws over a list of assignments; places without a neighbour are alone.
 _PARALLEL = f"""WITH RECURSIVE {_PART}, {_cand('part_rec')}, place AS (SELECT rid, row_number() OVER (ORDER BY rid) AS p FROM part_rec),
 link AS (SELECT x.p AS s, y.p AS d FROM cand JOIN place x ON x.rid = a JOIN place y ON y.rid = b WHERE f > 0.5),
@@ -263,8 +297,10 @@ SELECT op_id, round(est_benefit, 6) AS est_benefit, cost, round(ratio, 6) AS rat
     "transitive_by_score_serial_documents": _DEDUCED,
     "transitive_by_score_documents": _DEDUCED,
     "machine_parallel_pivot_part": _PARALLEL,
+    "transitive_by_node_documents": _BY_RECORD,
+    "pivot_best_of_documents": _BEST_OF,
     "machine_only_closure": _closure(_PART_BASE, "part_rec", "f > 0.5"),
-    "machine_only_pivot": f"WITH RECURSIVE {_DOC_BASE.replace(_SPARSE3, 'answers AS (SELECT a, b, f, (f > 0.5)::INT AS n_yes, 1 AS n_votes FROM cand)')}, {_edges('doc_rec')}, {_PIVOTS} SELECT rid, cid FROM clusters",
+    "machine_only_pivot": _machine_pivot(),
     "example_optimal_partition": "SELECT 2.85::DOUBLE AS cost, 'abc|def' AS parts",
     "example_waste_cases": "SELECT * FROM (VALUES (1::BIGINT, 0::BIGINT, 0::BIGINT, 3::BIGINT), (2, 2, 2, 6), (3, 1, 3, 7), (4, 2, 5, 9), (5, 0, 5, 9), (6, 0, 5, 9)) t(rank, w, cum_w, cum_edges)",
     "example_full_run": "SELECT * FROM (VALUES (1::BIGINT, 1::BIGINT, 6), (2, 1, 6), (3, 1, 6), (4, 1, 6), (5, 5, 6), (6, 5, 6)) t(rid, cid, asked)",
