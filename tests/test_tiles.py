@@ -50,6 +50,12 @@ def test_small_steps_and_verifications(spark, monkeypatch):
     assert want and pairs() == want
 
 
+def test_numbers_of_hashes_that_differ_in_few_bits():
+    toks = np.array([5 << 40, (5 << 40) + 1, 7, 5 << 40, 6, 7, -1, -2])
+    ids = tiles._same(toks)
+    assert all((ids[i] == ids[j]) == (toks[i] == toks[j]) for i in range(8) for j in range(8))
+
+
 def test_another_seed_when_two_tokens_share_a_hash(spark, monkeypatch):
     real = tiles._vocabulary
     monkeypatch.setattr(tiles, "_vocabulary", lambda records, seed: real(records, seed) if seed else real(records, seed).selectExpr("h", "df", "lo", "hi + 1 AS hi"))
