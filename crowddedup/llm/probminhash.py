@@ -263,7 +263,7 @@ def near_duplicate_classes(documents: DataFrame, how: NearDuplicates = NearDupli
         told = materialise(verify(pairs, shingled), "similarities")
         near = F.col("similarity") >= how.similarity - 1e-12
         links = told.where(near).select("a", "b")
-        label = materialise(components(links), "labels")
+        label = materialise(components(links, one_task_edges=0), "labels")
         named = shared.join(label, "rid", "left").withColumn("cid", F.coalesce("cid", "rid"))
         mixed = named.groupBy("band", "bucket").agg(F.min("cid").alias("low"), F.max("cid").alias("high")).where("low < high").select("band", "bucket")
         away = told.select(F.col("b").alias("rid"), (1 - F.col("similarity")).alias("away"))
@@ -277,7 +277,7 @@ def near_duplicate_classes(documents: DataFrame, how: NearDuplicates = NearDupli
         earlier = F.exists(F.arrays_zip(F.slice("x.bands", F.lit(1), F.col("x.band")).alias("p"), F.slice("y.bands", F.lit(1), F.col("y.band")).alias("q")), lambda z: z["p"] == z["q"])
         cross = x.join(y, same & fresh & reach & (_different(how) <= how.most_different) & ~earlier).select(F.col("x.rid").alias("a"), F.col("y.rid").alias("b"))
         more = verify(cross, shingled).where(near).select("a", "b")
-        label = components(links.unionByName(materialise(more, "links")))
+        label = components(links.unionByName(materialise(more, "links")), one_task_edges=0)
     cls = held.select("rid", "d1", "d2").join(label, "rid", "left").select("d1", "d2", F.coalesce("cid", "rid").alias("class_id"))
     return signed.select("doc_id", "d1", "d2").join(cls, ["d1", "d2"]).select("doc_id", "class_id")
 
