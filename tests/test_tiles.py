@@ -69,3 +69,12 @@ def test_documents_are_not_copied_to_scratch(spark):
     workloads.sparse(spark, CORRECT)
     given = Path(CORRECT, "documents.parquet")
     assert size(root) - before < 2 * (size(given) if given.is_dir() else given.stat().st_size)
+
+
+def test_neighbours_are_written_without_their_keys(spark, monkeypatch):
+    records = spark.createDataFrame([(i, f"text {i * 7 % 10}") for i in range(10)], "rid bigint, text string")
+    written, write = [], pruning.materialise
+    monkeypatch.setattr(pruning, "materialise", lambda df, label: written.append(df.columns) or write(df, label))
+    pairs = {(r.a, r.b) for r in pruning.sorted_neighbourhood(records, records.text, 2).collect()}
+    line = sorted(range(10), key=lambda i: i * 7 % 10)
+    assert pairs == {(min(p), max(p)) for p in zip(line, line[1:])} and written == [["rid", "place"]]
