@@ -73,3 +73,36 @@ def test_rescoring_batches_in_arrays(seed, scores):
     a, b, s = columns(pairs, f)
     asked = local.rescoring_batches(a, b, s, np.array([answers[p][0] / 3 for p in pairs]), limit, batch=9)
     assert {p: n for p, n in zip(pairs, asked.tolist(), strict=True) if n} == book.asked
+
+
+@pytest.mark.parametrize("seed", range(12))
+@pytest.mark.parametrize("mode", ["algorithm", "prose", "sequential"])
+def test_refinement_in_arrays(seed, mode):
+    ids, pairs, scores, answers = graph(seed, 30, 0.05 + 0.07 * seed, scores=[4, 40][seed % 2])
+    book = local.Book(scores, answers)
+    cid, _ = local.pivot(ids, book, ids, 0.2)
+    a, b, f = columns(pairs, scores)
+    order = np.array(ids)
+    fc, asked = (np.array(v) for v in ([answers[p][0] / 3 for p in pairs], [book.asked.get(p, 0) for p in pairs]))
+    low = local.smallest_names(cid)
+    block = local.RefineBlock(order, np.array([low[v] for v in ids]), np.searchsorted(order, a), np.searchsorted(order, b), f, fc, asked)
+    if mode == "sequential":
+        want, history, mine = local.refine_sequential(cid, book), [], block.sequential() or []
+    else:
+        (want, history), mine = local.refine_batched(cid, book, 1 + seed % 3, stop=mode), block.batched(1 + seed % 3, mode)
+    assert dict(zip(ids, order[block.cid].tolist(), strict=True)) == want
+    assert {p: n for p, n in zip(pairs, block.asked.tolist(), strict=True) if n} == book.asked
+    assert [{k: pytest.approx(v) for k, v in h.items()} for h in history] == mine
+
+
+def test_large_clusters_keep_their_sums():
+    """Clusters whose sums are kept are carried through answers, merges and splits as if they were added up anew."""
+    ids, pairs, scores, answers = graph(3, 60, 0.95)
+    book = local.Book(scores, answers)
+    cid = {v: ids[0] if i < 30 else v for i, v in enumerate(ids)}
+    a, b, f = columns(pairs, scores)
+    order = np.array(ids)
+    block = local.RefineBlock(order, np.array([cid[v] for v in ids]), np.searchsorted(order, a), np.searchsorted(order, b), f, np.array([answers[p][0] / 3 for p in pairs]), np.zeros(len(pairs), np.int64))
+    block.sequential()
+    assert dict(zip(ids, order[block.cid].tolist(), strict=True)) == local.refine_sequential(cid, book)
+    assert {p: n for p, n in zip(pairs, block.asked.tolist(), strict=True) if n} == book.asked
